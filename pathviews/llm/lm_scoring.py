@@ -30,9 +30,10 @@ SEGMENT_BITS = 1 << 23
 BITS_PER_ENTRY = 14
 PROBES = 4
 MOST_SEGMENTS = 128  # of a megabyte: the bound of the broadcast filter
-PRIOR = 20.0
+PRIOR = 50.0
 LEAST_BIGRAM = 2
 END = np.uint64(0x1D8AF066E31D2C4F)
+ANY = np.uint64(0x5851F42D4C957F2D)  # stands for all words behind a context
 
 
 def tokens(batch: pa.RecordBatch) -> tuple[np.ndarray, np.ndarray]:
@@ -76,14 +77,15 @@ def probe(bits: np.ndarray, keys: np.ndarray, segments: int) -> np.ndarray:
 
 
 def counted(docs: DataFrame, gram) -> DataFrame:
-    """(key, n) of the keys that `gram` makes of each slice, summed over all rows."""
+    """(context, key, n) of the contexts and keys that `gram` makes of each slice, summed over all rows."""
 
     def part(batch):
         for cut in textscan.slices(batch, "text"):
-            keys, n = np.unique(gram(*tokens(cut)), return_counts=True)
-            yield pa.RecordBatch.from_arrays([pa.array(keys.view(np.int64)), pa.array(n)], names=["key", "n"])
+            context, keys = gram(*tokens(cut))
+            keys, first, n = np.unique(keys, return_index=True, return_counts=True)
+            yield pa.RecordBatch.from_arrays([pa.array(context[first].view(np.int64)), pa.array(keys.view(np.int64)), pa.array(n)], names=["context", "key", "n"])
 
-    return docs.mapInArrow(as_batches(part), "key long, n long").groupBy("key").agg(F.sum("n").alias("n"))
+    return docs.mapInArrow(as_batches(part), "context long, key long, n long").groupBy("context", "key").agg(F.sum("n").alias("n"))
 
 
 def previous(h: np.ndarray, bounds: np.ndarray) -> np.ndarray:
@@ -94,6 +96,10 @@ def previous(h: np.ndarray, bounds: np.ndarray) -> np.ndarray:
     return out
 
 
+def totals_key(context: np.ndarray) -> np.ndarray:
+    return textscan.combine(context, np.full(len(context), ANY, np.uint64))
+
+
 def look_up(keys: np.ndarray, table: np.ndarray, values: np.ndarray) -> np.ndarray:
     """Values of the keys in an ascending table, 0 for keys not in it."""
     if not len(table):
@@ -141,7 +147,7 @@ def scores(docs: DataFrame, held_out=None) -> DataFrame:
         held_out = F.crc32(F.coalesce(F.col("doc_id").cast("string"), F.lit(""))) % 7 == 2
     docs = docs.select("doc_id", "text")
     train = docs.where(~held_out)
-    words = settle(counted(train, lambda h, b: h), "words")
+    words = settle(counted(train, lambda h, b: (np.zeros_like(h), h)).select("key", "n"), "words")
     total, kinds = words.agg(F.coalesce(F.sum("n"), F.lit(0)), F.count("*")).first()
     steps = sorted(((r[0], r[1]) for r in words.groupBy(F.floor(F.log(2.0, "n") + 1e-9).cast("int")).count().collect()), reverse=True)  # at most 64 rows
     held, least = 0, 1 << 62
@@ -159,10 +165,11 @@ def scores(docs: DataFrame, held_out=None) -> DataFrame:
         ok = look_up(h, table, n) > 1
         before = previous(h, bounds)
         fit = ok & np.where(before == END, True, np.concatenate([[True], ok[:-1]]))
-        return textscan.combine(before[fit], h[fit])
+        return totals_key(before[fit]), textscan.combine(before[fit], h[fit])
 
     bigrams = settle(counted(train, pairs).where(F.col("n") >= LEAST_BIGRAM), "bigrams")
-    bits, segments = build_filter(words.union(bigrams))
+    totals = bigrams.groupBy("context").agg(F.sum("n").alias("n"))
+    bits, segments = build_filter(words.union(bigrams.select("key", "n")).union(totals))
     held_filter = spark.sparkContext.broadcast(bits)
     space = float(total + kinds + 1)
 
@@ -177,12 +184,12 @@ def scores(docs: DataFrame, held_out=None) -> DataFrame:
             base = add(np.where(exact > 0, np.log10((exact + 1) / space), 0.0))
             before = previous(h, bounds)
             unique, back = np.unique(np.concatenate([h, before]), return_inverse=True)
-            c1 = probe(bits, unique, segments)[back]
-            single, context = c1[: len(h)], c1[len(h) :]
+            single = probe(bits, unique, segments)[back[: len(h)]]
+            context = probe(bits, totals_key(unique), segments)[back[len(h) :]]
             unique, back = np.unique(textscan.combine(before, h), return_inverse=True)
             double = probe(bits, unique, segments)[back]
-            p1 = np.where(single > 0, single, kinds / (kinds + 1.0)) / max(1.0, total + kinds)
-            p1 = np.maximum(p1, 1e-300)
+            p1 = (single + 1) / space
+            context = np.maximum(context, double)
             score = add(np.log10(np.minimum(1.0, (double + PRIOR * p1) / (context + PRIOR))))
             rare = exact == 0
             far, far_bounds = textscan.distinct_within(h[rare], np.searchsorted(owner[rare], np.arange(cut.num_rows + 1)))

@@ -28,6 +28,7 @@ def shingle_sets(batch: pa.RecordBatch, size: int) -> tuple[np.ndarray, np.ndarr
 
 def sketches(docs: DataFrame, plan: near.Plan = PLAN, size: int = SHINGLE) -> DataFrame:
     """(doc_id, n_shingles, cls, buckets, odd) of every row; cls is null for an empty set."""
+    kind = docs.schema["doc_id"].dataType.simpleString()
 
     def part(batch):
         for cut in textscan.slices(batch, "text"):
@@ -40,12 +41,12 @@ def sketches(docs: DataFrame, plan: near.Plan = PLAN, size: int = SHINGLE) -> Da
             lists = [textscan.long_lists(m.ravel(), at * m.shape[1]) for m in (keys, odd)]
             yield pa.RecordBatch.from_arrays([cut.column(0), pa.array(counts.astype(np.int64)), pa.array(cls, mask=counts == 0), *lists], names=["doc_id", "n_shingles", "cls", "buckets", "odd"])
 
-    return docs.select("doc_id", "text").mapInArrow(near.as_batches(part), "doc_id long, n_shingles long, cls long, buckets array<long>, odd array<long>")
+    return docs.select("doc_id", "text").mapInArrow(near.as_batches(part), f"doc_id {kind}, n_shingles long, cls long, buckets array<long>, odd array<long>")
 
 
 def near_duplicates(docs: DataFrame, plan: near.Plan = PLAN, size: int = SHINGLE) -> DataFrame:
-    """(doc_id, n_shingles, component_id, kept) for every row of docs (doc_id long, text string)."""
-    docs = docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text")
+    """(doc_id, n_shingles, component_id, kept) for every row of docs (doc_id of any type with an order, text string)."""
+    docs = docs.select("doc_id", "text")
     rows = settle(sketches(docs, plan, size), "sketches")
     classes = rows.where("cls IS NOT NULL").groupBy("cls").agg(F.min("doc_id").alias("first_id"), F.max("n_shingles").alias("n"), F.first("buckets").alias("buckets"), F.first("odd").alias("odd"))
     classes = settle(classes, "classes")

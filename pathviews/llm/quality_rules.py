@@ -27,22 +27,24 @@ def repeated_words(words: Column) -> Column:
     return F.when(F.size(words) >= 3, seen)
 
 
-def features(docs: DataFrame) -> DataFrame:
-    """(doc_id, stratum, counts, base_failed, badness) of each row of docs (doc_id, text, lang)."""
+def features(docs: DataFrame, carry: bool = False) -> DataFrame:
+    """(doc_id, stratum, counts, base_failed, badness) of each row of docs (doc_id, text, lang); `row` has all its columns if carried."""
+    row = [F.struct(*docs.columns).alias("row")] if carry else []
+    more = ["row"] if carry else []
     text = F.coalesce(F.col("text"), F.lit(""))
-    one = docs.select("doc_id", F.col("lang").alias("stratum"), text.alias("text"), words_of(text).alias("words"), F.split(text, "\n").alias("lines"))
+    one = docs.select(*row, "doc_id", F.col("lang").alias("stratum"), text.alias("text"), words_of(text).alias("words"), F.split(text, "\n").alias("lines"))
     # a line with a word is one that has a character other than a blank
     full = F.filter("lines", lambda x: F.regexp_like(x, F.lit(r"[^\x20\x09-\x0D]")))
-    two = one.select("doc_id", "stratum", "text", F.size("words").cast("long").alias("n_words"), full.alias("full"), repeated_words(F.col("words")).alias("seen"), F.coalesce(F.length(F.regexp_replace("text", SPACE, "")), F.lit(0)).cast("long").alias("word_chars"))
+    two = one.select(*more, "doc_id", "stratum", "text", F.size("words").cast("long").alias("n_words"), full.alias("full"), repeated_words(F.col("words")).alias("seen"), F.coalesce(F.length(F.regexp_replace("text", SPACE, "")), F.lit(0)).cast("long").alias("word_chars"))
     size = F.size("seen")
     same = lambda i, j: F.get("seen", i)["w"] == F.get("seen", j)["w"]
     twice = F.filter(F.transform(F.sequence(F.lit(0), size - 1), lambda i: F.when(F.coalesce(same(i, i - 1), F.lit(False)) | F.coalesce(same(i, i + 1), F.lit(False)), F.get("seen", i)["at"])), lambda x: x.isNotNull())
-    three = two.select("doc_id", "stratum", "text", "n_words", "word_chars", F.size("full").alias("n_lines"), (F.size("full") - F.size(F.array_distinct("full"))).cast("long").alias("n_dup_lines"), F.when(size > 1, F.sort_array(twice)).alias("starts"))
+    three = two.select(*more, "doc_id", "stratum", "text", "n_words", "word_chars", F.size("full").alias("n_lines"), (F.size("full") - F.size(F.array_distinct("full"))).cast("long").alias("n_dup_lines"), F.when(size > 1, F.sort_array(twice)).alias("starts"))
     gaps = F.zip_with(F.slice("starts", 2, F.greatest(F.size("starts") - 1, F.lit(0))), F.slice("starts", 1, F.greatest(F.size("starts") - 1, F.lit(0))), lambda b, a: F.least(b - a, F.lit(3)))
     covered = F.when(F.size("starts") > 0, F.aggregate(gaps, F.lit(3), lambda s, x: s + x)).otherwise(F.lit(0))
     symbols = F.length("text") - F.length(F.regexp_replace("text", r"[#*$%&|<>]", ""))
     shouts = F.length("text") - F.length(F.replace("text", F.lit("!"), F.lit("")))
-    four = three.select("doc_id", "stratum", "n_words", "word_chars", symbols.cast("long").alias("n_symbols"), "n_dup_lines", F.coalesce(covered, F.lit(0)).cast("long").alias("n_repeat_words"), shouts.alias("shouts"), "n_lines")
+    four = three.select(*more, "doc_id", "stratum", "n_words", "word_chars", symbols.cast("long").alias("n_symbols"), "n_dup_lines", F.coalesce(covered, F.lit(0)).cast("long").alias("n_repeat_words"), shouts.alias("shouts"), "n_lines")
     failed = (F.col("n_words") < 50) | (100 * F.col("n_repeat_words") > 50 * F.col("n_words"))
     per = lambda a, b: F.col(a) / F.greatest(F.col(b), F.lit(1))
     badness = per("n_symbols", "n_words") + per("shouts", "n_words") + per("n_dup_lines", "n_lines") + per("n_repeat_words", "n_words")
@@ -77,13 +79,22 @@ def cutoffs(scored: DataFrame, labels: DataFrame, risk: float = RISK, error: flo
     return passed.groupBy("stratum").agg(F.min_by(F.struct("cutoff", "n_good", "rejected", "tail"), "cutoff").alias("c")).select("stratum", "c.*")
 
 
+def verdicts(scored: DataFrame, labels: DataFrame) -> DataFrame:
+    """Settled features with the cutoff of their stratum and the verdict."""
+    limit = settle(cutoffs(scored, labels), "cutoffs").select(F.col("stratum").alias("s"), "cutoff")
+    out = scored.join(limit, scored["stratum"].eqNullSafe(limit["s"]), "left").drop("s")
+    return out.withColumn("kept", ~F.col("base_failed") & (F.col("cutoff").isNull() | (F.col("badness") <= F.col("cutoff"))))
+
+
+def kept_rows(docs: DataFrame, labels: DataFrame) -> DataFrame:
+    """The rows of docs, with all their columns, that the rules keep."""
+    return verdicts(settle(features(docs, carry=True), "features"), labels).where("kept").select("row.*")
+
+
 def judged(docs: DataFrame, labels: DataFrame) -> DataFrame:
     """Counts and verdict of each row of docs (doc_id, text, lang)."""
-    scored = settle(features(docs), "features")
-    limit = settle(cutoffs(scored, labels), "cutoffs").select(F.col("stratum").alias("s"), "cutoff")
-    out = scored.join(limit, scored["stratum"].eqNullSafe(limit["s"]), "left")
-    kept = ~F.col("base_failed") & (F.col("cutoff").isNull() | (F.col("badness") <= F.col("cutoff")))
-    return out.select("doc_id", "n_words", "word_chars", "n_symbols", "n_dup_lines", "n_repeat_words", "base_failed", kept.alias("kept"), "badness", "cutoff")
+    out = verdicts(settle(features(docs), "features"), labels)
+    return out.select("doc_id", "n_words", "word_chars", "n_symbols", "n_dup_lines", "n_repeat_words", "base_failed", "kept", "badness", "cutoff")
 
 
 def op6_quality_rules(spark: SparkSession, sf_dir: str) -> DataFrame:

@@ -100,6 +100,23 @@ def findings_by_row(docs: DataFrame, findings: DataFrame, rules: tuple[Rule, ...
     return rows.select(*keep, "blob", *(count(r.kind).alias(f"n_{r.kind}") for r in BASE), listed(basic).alias("base_spans"), listed(F.col("spans")).alias("spans"))
 
 
+def redacted(docs: DataFrame, ledger: DataFrame | None = None, rules: tuple[Rule, ...] = RULES, mark: str = "[secret]") -> DataFrame:
+    """docs with every span found in a text put out of it; spans that overlap are put out as one."""
+    found, _ = extend_ledger(docs, ledger, rules)
+    spans = settle(found.groupBy("blob").agg(F.sort_array(F.collect_list(F.struct("start", "stop"))).alias("spans")), "findings")
+    row = F.struct(*docs.columns).alias("row")
+    rows = docs.select(row, blob_id(text_or_empty()).alias("blob")).join(spans, "blob", "left")
+    text = F.col("row.text")
+
+    def step(s: Column, x: Column) -> Column:
+        piece = F.array(F.substring(text, s["at"] + 1, (x["start"] - s["at"]).cast("int")), F.lit(mark))
+        return F.struct(F.greatest(s["at"], x["stop"].cast("int")).alias("at"), F.when(x["start"] >= s["at"], F.concat(s["out"], piece)).otherwise(s["out"]).alias("out"))
+
+    folded = F.aggregate("spans", F.struct(F.lit(0).alias("at"), F.array().cast("array<string>").alias("out")), step, lambda s: F.concat(F.array_join(s["out"], ""), F.substring(text, s["at"] + 1, F.length(text))))
+    clean = F.when(F.col("spans").isNull(), text).otherwise(folded)
+    return rows.select(*((clean if c == "text" else F.col(f"row.{c}")).alias(c) for c in docs.columns))
+
+
 def secrets(docs: DataFrame, ledger: DataFrame | None = None, rules: tuple[Rule, ...] = RULES) -> DataFrame:
     found, _ = extend_ledger(docs, ledger, rules)
     out = findings_by_row(docs, found, rules)
