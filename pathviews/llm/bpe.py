@@ -27,8 +27,9 @@ from .textscan import slices
 NEVER = np.iinfo(np.int64).max
 #: Separators of pieces: the white space of the vocabulary's own split rule.
 BLANKS = regex.compile(r"[\t-\r \x85\xa0  -     　]+")
-KEEP_PIECES = 400_000
-LONG_PIECE = 64
+CONTROLS = regex.compile(r"[\x1c-\x1f]")  # blanks to str.split only
+KEEP_PIECES = 500_000
+SLICE = 4 << 20
 
 
 def byte_symbols() -> list[str]:
@@ -122,59 +123,85 @@ def merge_words(words: list[bytes], v: Vocabulary) -> tuple[np.ndarray, np.ndarr
     return symbols[order], np.searchsorted(owner[order], np.arange(len(words) + 1))
 
 
+def ranges(starts: np.ndarray, sizes: np.ndarray) -> np.ndarray:
+    """The numbers start, start+1, ... of each range, one range after another."""
+    before = np.cumsum(sizes) - sizes
+    return np.repeat(starts - before, sizes) + np.arange(int(sizes.sum()))
+
+
 class Encoder:
-    """Encodes texts; remembers short pieces, a bounded number of them."""
+    """Encodes texts; remembers pieces up to a bounded number of them."""
 
     def __init__(self, vocabulary: Vocabulary):
         self.v = vocabulary
-        self.rule = regex.compile(vocabulary.split)
+        self.rule = regex.compile(vocabulary.split + "| ")
         self.special = regex.compile("|".join(map(regex.escape, vocabulary.specials))) if vocabulary.specials else None
-        self.known: dict[str, tuple[int, ...]] = {}
-
-    def pieces(self, text: str) -> list[str]:
-        if not unicodedata.is_normalized("NFC", text):
-            text = unicodedata.normalize("NFC", text)
+        self.forget()
+
+    def forget(self) -> None:
+        # a special token is known by a name with a blank in front, which no piece has
+        self.known = {f" {i}": k for k, i in enumerate(self.v.specials.values())}
+        self.ids = np.array(list(self.v.specials.values()), np.int32)
+        self.starts, self.sizes = np.arange(len(self.ids)), np.ones(len(self.ids), np.int64)
+
+    def pieces(self, text: str, plain: bool) -> list[str]:
+        if not text.isascii():
+            if not unicodedata.is_normalized("NFC", text):
+                text = unicodedata.normalize("NFC", text)
+            if self.v.lowered:
+                text = text.replace("Σ", "σ")
         if self.v.lowered:
-            text = text.replace("Σ", "σ").lower()
-        return [p for p in BLANKS.split(text) if p] if not text.isascii() or regex.search(r"[\x1c-\x1f]", text) else text.split()
-
-    def parts(self, text: str) -> list[str | int]:
-        """Pieces to encode, and ids of special tokens that stand in the text."""
-        if self.special is None or not (found := list(self.special.finditer(text))):
-            return self.pieces(text)
-        out: list[str | int] = []
+            text = text.lower()
+        return text.split() if plain else [p for p in BLANKS.split(text) if p]
+
+    def parts(self, text: str, plain: bool) -> list[str]:
+        """Pieces to encode, and names of special tokens that stand in the text."""
+        out: list[str] = []
         at = 0
-        for m in found:
-            out += [*self.pieces(text[at : m.start()]), self.v.specials[m.group()]]
+        for m in self.special.finditer(text):
+            out += [*self.pieces(text[at : m.start()], plain), f" {self.v.specials[m.group()]}"]
             at = m.end()
-        return out + self.pieces(text[at:])
-
-    def learn(self, pieces: set[str]) -> dict[str, tuple[int, ...]]:
-        fresh = list(pieces)
-        words = [self.rule.findall(p) for p in fresh]
-        lookup = {w: i for i, w in enumerate(dict.fromkeys(chain.from_iterable(words)))}
-        ids, bounds = merge_words([w.encode() for w in lookup], self.v) if lookup else (np.zeros(0, int), np.zeros(1, int))
-        flat, cut = ids.tolist(), bounds.tolist()
-        spans = [tuple(flat[cut[i] : cut[i + 1]]) for i in range(len(lookup))]
-        return {p: tuple(chain.from_iterable(spans[lookup[w]] for w in ws)) for p, ws in zip(fresh, words, strict=True)}
-
-    def encode(self, texts: list[str]) -> tuple[list[int], list[int]]:
+        return out + self.pieces(text[at:], plain)
+
+    def learn(self, fresh: list[str]) -> None:
+        """Encode pieces together, each different word in them once."""
+        words = self.rule.findall(" ".join(fresh))
+        lookup = {w: i for i, w in enumerate(dict.fromkeys(words))}
+        gap = lookup.get(" ", -1)
+        order = np.fromiter(map(lookup.__getitem__, words), np.int64, len(words))
+        real = [w.encode() for w in lookup if w != " "]
+        ids, bounds = merge_words(real, self.v) if real else (np.zeros(0, np.int64), np.zeros(1, np.int64))
+        starts, sizes = bounds[:-1], np.diff(bounds)
+        if gap >= 0:
+            starts, sizes = np.insert(starts, gap, 0), np.insert(sizes, gap, 0)
+        ids = ids[ranges(starts[order], sizes[order])]
+        piece = np.cumsum(order == gap)
+        made = np.bincount(piece, weights=sizes[order], minlength=len(fresh)).astype(np.int64)
+        self.known.update(zip(fresh, range(len(self.sizes), len(self.sizes) + len(fresh)), strict=True))
+        self.starts = np.concatenate([self.starts, len(self.ids) + np.cumsum(made) - made])
+        self.sizes = np.concatenate([self.sizes, made])
+        self.ids = np.concatenate([self.ids, ids.astype(np.int32)])
+
+    def encode(self, texts: list[str]) -> tuple[np.ndarray, np.ndarray]:
         """Ids of all texts, and where each text's ids end."""
-        split = [self.parts(t) for t in texts]
-        new = {p for s in split for p in s if isinstance(p, str) and p not in self.known}
-        learnt = self.learn(new)
-        if len(self.known) + len(learnt) > KEEP_PIECES:
-            self.known.clear()
-            learnt = self.learn({p for s in split for p in s if isinstance(p, str)})
-        table = self.known
-        table.update(learnt)
-        out, ends = [], []
-        for s in split:
-            out.extend(chain.from_iterable(table[p] if isinstance(p, str) else (p,) for p in s) if self.special and any(isinstance(p, int) for p in s) else chain.from_iterable(map(table.__getitem__, s)))
-            ends.append(len(out))
-        for p in [p for p in learnt if len(p) > LONG_PIECE]:
-            del table[p]
-        return out, ends
+        whole = "".join(texts)
+        plain = not CONTROLS.search(whole)
+        cut = self.parts if self.special and self.special.search(whole) else self.pieces
+        del whole
+        split = [cut(t, plain) for t in texts]
+        flat = list(chain.from_iterable(split))
+        counts = np.array([len(s) for s in split], np.int64)
+        del split
+        fresh = set(flat).difference(self.known)
+        if len(self.known) + len(fresh) > KEEP_PIECES:
+            self.forget()
+            fresh = set(flat).difference(self.known)
+        if fresh:
+            self.learn(list(fresh))
+        at = np.fromiter(map(self.known.__getitem__, flat), np.int64, len(flat))
+        sizes = self.sizes[at]
+        total = np.concatenate([[0], np.cumsum(sizes)])
+        return self.ids[ranges(self.starts[at], sizes)], total[np.cumsum(counts)]
 
 
 def encode_texts(docs: DataFrame, vocabulary: Vocabulary, text: str = "text", out: str = "token_ids") -> DataFrame:
@@ -185,9 +212,9 @@ def encode_texts(docs: DataFrame, vocabulary: Vocabulary, text: str = "text", ou
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         encoder = Encoder(shared.value)
         for batch in batches:
-            for cut in slices(batch, text):
+            for cut in slices(batch, text, SLICE):
                 ids, ends = encoder.encode([t or "" for t in cut.column(cut.schema.get_field_index(text)).to_pylist()])
-                made = pa.ListArray.from_arrays(pa.array([0, *ends], pa.int32()), pa.array(ids, pa.int32()))
+                made = pa.ListArray.from_arrays(pa.array(np.concatenate([[0], ends]), pa.int32()), pa.array(ids))
                 yield pa.RecordBatch.from_arrays([*(cut.column(cut.schema.get_field_index(n)) for n in names), made], names=[*names, out])
 
     schema = StructType([*(docs.schema[n] for n in names), StructField(out, ArrayType(IntegerType()))])
@@ -200,14 +227,14 @@ def decode_ids(frame: DataFrame, vocabulary: Vocabulary, ids: str = "token_ids",
     shared = frame.sparkSession.sparkContext.broadcast(vocabulary.tokens)
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        token = shared.value.__getitem__
+        token = np.array(shared.value, dtype=object)
         for batch in batches:
             for at in range(0, batch.num_rows, 1000):
                 cut = batch.slice(at, 1000)
                 lists = cut.column(cut.schema.get_field_index(ids))
-                bounds = np.concatenate([[0], np.cumsum(np.array([len(x) if x.is_valid else 0 for x in lists], np.int64))]).tolist()
-                flat = lists.flatten().to_pylist()
-                texts = [" ".join(map(token, flat[a:b])) for a, b in zip(bounds, bounds[1:], strict=False)]
+                bounds = np.concatenate([[0], np.cumsum(lists.value_lengths().fill_null(0).to_numpy(zero_copy_only=False))]).tolist()
+                flat = lists.flatten().to_numpy()
+                texts = [" ".join(token[flat[a:b]].tolist()) for a, b in zip(bounds, bounds[1:], strict=False)]
                 yield pa.RecordBatch.from_arrays([*(cut.column(cut.schema.get_field_index(n)) for n in names), pa.array(texts, pa.string())], names=[*names, out])
 
     schema = StructType([*(frame.schema[n] for n in names), StructField(out, StringType())])

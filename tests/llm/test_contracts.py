@@ -40,6 +40,7 @@ def test_bpe_long_and_odd_words():
     library, encoder = Tokenizer.from_file(bpe.default_vocabulary()), bpe.Encoder(bpe.Vocabulary.load(bpe.default_vocabulary()))
     texts = ["a" * 5000, "ab" * 3001, "x\x1cy\x1fz", "ﬁ ½²", "".join(map(chr, range(0x100, 0x370))), "", "'s 'll 'S it's"]
     ids, ends = encoder.encode(texts)
+    ids, ends = ids.tolist(), ends.tolist()
     assert [ids[a:b] for a, b in zip([0, *ends], ends, strict=False)] == [library.encode(t, add_special_tokens=False).ids for t in texts]
 
 
