@@ -4,7 +4,9 @@ Units (documents or paragraphs) with equal shingle sets form a class, and only
 classes are compared.  Every band bucket elects one pivot, its most connected
 member, and all members are compared with it: the pairs grow with the members,
 not with their square.  A second round compares what is still in different
-components of one bucket, so that no link between bucket mates is lost.
+components of one bucket, so that no link between bucket mates is lost.  Items
+that a set shares with no other set of the round bound its similarity from
+above, which leaves out, without loss, most pairs below the threshold.
 """
 
 from __future__ import annotations
@@ -102,6 +104,12 @@ def confirmed(pairs: DataFrame, sets: Callable[[DataFrame], DataFrame], plan: Pl
     return settle(both.where(f"shared * {plan.den}L >= {plan.num}L * (total - shared)").select("a", "b"), "links")
 
 
+def own_items(items: DataFrame) -> DataFrame:
+    """(cls, own): how many items of a set are in no other of the sets."""
+    once = items.select("cls", F.explode("items").alias("item")).groupBy("item").agg(F.count("*").alias("n"), F.min("cls").alias("cls")).where("n = 1")
+    return once.groupBy("cls").agg(F.count("*").alias("own"))
+
+
 def link(classes: DataFrame, sets: Callable[[DataFrame], DataFrame], plan: Plan) -> tuple[DataFrame, DataFrame]:
     """(links between classes, component of every linked class).
 
@@ -128,15 +136,18 @@ def link(classes: DataFrame, sets: Callable[[DataFrame], DataFrame], plan: Plan)
         return links, found
     home = pivots.select("bucket", F.col("pivot").alias("cls")).join(named, "cls", "left").select("bucket", F.coalesce("component", "cls").alias("home"))
     home = settle(home.join(mixed, "bucket"), "home")
-    members = members.join(home, "bucket")
-    outside = members.where("component <> home")
-    x, y = outside.alias("x"), members.alias("y")
+    members = settle(members.join(home, "bucket"), "mixed-members")
+    items = settle(sets(members.select("cls").distinct()), "mixed-sets")
+    members = members.join(settle(own_items(items), "own"), "cls", "left").withColumn("common", F.col("n") - F.coalesce("own", F.lit(0))).drop("own")
+    members = settle(members.where(F.col("common") * plan.den >= F.col("n") * plan.num), "able")
+    x, y = members.where("component <> home").alias("x"), members.alias("y")
     close = differing_bits(F.col("x.odd"), F.col("y.odd"), plan) <= plan.most_bits()
-    fits = F.least("x.n", "y.n") * F.lit(plan.den) >= F.greatest("x.n", "y.n") * F.lit(plan.num)
+    most = F.least("x.common", "y.common")
+    fits = most * F.lit(plan.den) >= (F.col("x.n") + F.col("y.n") - most) * F.lit(plan.num)
     apart = F.expr("x.component <> y.component AND (y.component = y.home OR x.cls < y.cls)")
     second = x.join(y, (F.col("x.bucket") == F.col("y.bucket")) & apart & fits & close)
     second = second.select(F.col("x.cls").alias("a"), F.col("y.cls").alias("b")).distinct()
-    extra = confirmed(second, sets, plan)
+    extra = confirmed(second, lambda needed: items.join(needed, "cls", "left_semi"), plan)
     if extra.isEmpty():
         return links, found
     links = settle(links.union(extra), "links")
