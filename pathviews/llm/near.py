@@ -138,16 +138,20 @@ def link(classes: DataFrame, sets: Callable[[DataFrame], DataFrame], plan: Plan)
     home = settle(home.join(mixed, "bucket"), "home")
     members = settle(members.join(home, "bucket"), "mixed-members")
     items = settle(sets(members.select("cls").distinct()), "mixed-sets")
+    # a class once for each home component it shares a bucket with
+    members = members.dropDuplicates(["home", "cls"]).drop("bucket")
     members = members.join(settle(own_items(items), "own"), "cls", "left").withColumn("common", F.col("n") - F.coalesce("own", F.lit(0))).drop("own")
-    members = settle(members.where(F.col("common") * plan.den >= F.col("n") * plan.num), "able")
+    members = members.where(F.col("common") * plan.den >= F.col("n") * plan.num).join(items, "cls")
+    members = settle(members, "able")
     x, y = members.where("component <> home").alias("x"), members.alias("y")
     close = differing_bits(F.col("x.odd"), F.col("y.odd"), plan) <= plan.most_bits()
     most = F.least("x.common", "y.common")
     fits = most * F.lit(plan.den) >= (F.col("x.n") + F.col("y.n") - most) * F.lit(plan.num)
     apart = F.expr("x.component <> y.component AND (y.component = y.home OR x.cls < y.cls)")
-    second = x.join(y, (F.col("x.bucket") == F.col("y.bucket")) & apart & fits & close)
-    second = second.select(F.col("x.cls").alias("a"), F.col("y.cls").alias("b")).distinct()
-    extra = confirmed(second, lambda needed: items.join(needed, "cls", "left_semi"), plan)
+    shared = F.size(F.array_intersect("x.items", "y.items"))
+    alike = shared * F.lit(plan.den) >= (F.col("x.n") + F.col("y.n") - shared) * F.lit(plan.num)
+    second = x.join(y, (F.col("x.home") == F.col("y.home")) & apart & fits & close & alike)
+    extra = settle(second.select(F.col("x.cls").alias("a"), F.col("y.cls").alias("b")).distinct(), "links")
     if extra.isEmpty():
         return links, found
     links = settle(links.union(extra), "links")
