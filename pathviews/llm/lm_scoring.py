@@ -24,7 +24,7 @@ from . import textscan
 from .common import documents, settle
 from .near import as_batches
 
-HEAD = 1 << 20
+HEAD = 1 << 19
 BASE = 1.5
 SEGMENT_BITS = 1 << 23
 BITS_PER_ENTRY = 14
@@ -82,8 +82,13 @@ def counted(docs: DataFrame, gram) -> DataFrame:
     def part(batch):
         for cut in textscan.slices(batch, "text"):
             context, keys = gram(*tokens(cut))
-            keys, first, n = np.unique(keys, return_index=True, return_counts=True)
-            yield pa.RecordBatch.from_arrays([pa.array(context[first].view(np.int64)), pa.array(keys.view(np.int64)), pa.array(n)], names=["context", "key", "n"])
+            if context is None:
+                keys, n = np.unique(keys, return_counts=True)
+                context = np.zeros_like(keys)
+            else:
+                keys, first, n = np.unique(keys, return_index=True, return_counts=True)
+                context = context[first]
+            yield pa.RecordBatch.from_arrays([pa.array(context.view(np.int64)), pa.array(keys.view(np.int64)), pa.array(n)], names=["context", "key", "n"])
 
     return docs.mapInArrow(as_batches(part), "context long, key long, n long").groupBy("context", "key").agg(F.sum("n").alias("n"))
 
@@ -147,7 +152,7 @@ def scores(docs: DataFrame, held_out=None) -> DataFrame:
         held_out = F.crc32(F.coalesce(F.col("doc_id").cast("string"), F.lit(""))) % 7 == 2
     docs = docs.select("doc_id", "text")
     train = docs.where(~held_out)
-    words = settle(counted(train, lambda h, b: (np.zeros_like(h), h)).select("key", "n"), "words")
+    words = settle(counted(train, lambda h, b: (None, h)).select("key", "n"), "words")
     total, kinds = words.agg(F.coalesce(F.sum("n"), F.lit(0)), F.count("*")).first()
     steps = sorted(((r[0], r[1]) for r in words.groupBy(F.floor(F.log(2.0, "n") + 1e-9).cast("int")).count().collect()), reverse=True)  # at most 64 rows
     held, least = 0, 1 << 62
@@ -155,14 +160,15 @@ def scores(docs: DataFrame, held_out=None) -> DataFrame:
         if held + n > HEAD:
             break
         held, least = held + n, 1 << step
-    frequent = words.where(F.col("n") >= least).toPandas()  # at most HEAD rows
-    keys = frequent["key"].to_numpy(np.int64).view(np.uint64)
+    frequent = words.where(F.col("n") >= least).toArrow()  # at most HEAD rows
+    keys = frequent["key"].to_numpy().view(np.uint64)
     order = np.argsort(keys)
-    head = spark.sparkContext.broadcast((keys[order], frequent["n"].to_numpy(np.int64)[order]))
+    head = spark.sparkContext.broadcast((keys[order], frequent["n"].to_numpy()[order]))
 
     def pairs(h, bounds):
         table, n = head.value
-        ok = look_up(h, table, n) > 1
+        unique, back = np.unique(h, return_inverse=True)
+        ok = (look_up(unique, table, n) > 1)[back]
         before = previous(h, bounds)
         fit = ok & np.where(before == END, True, np.concatenate([[True], ok[:-1]]))
         return totals_key(before[fit]), textscan.combine(before[fit], h[fit])
@@ -179,13 +185,15 @@ def scores(docs: DataFrame, held_out=None) -> DataFrame:
         for cut in textscan.slices(batch, "text"):
             h, bounds = tokens(cut)
             owner = np.repeat(np.arange(cut.num_rows), np.diff(bounds))
-            exact = look_up(h, table, n)
+            unique, back = np.unique(h, return_inverse=True)
+            exact = look_up(unique, table, n)[back]
             add = lambda x: np.add.reduceat(x, bounds[:-1])  # noqa: E731  each text has a token
             base = add(np.where(exact > 0, np.log10((exact + 1) / space), 0.0))
             before = previous(h, bounds)
-            unique, back = np.unique(np.concatenate([h, before]), return_inverse=True)
-            single = probe(bits, unique, segments)[back[: len(h)]]
-            context = probe(bits, totals_key(unique), segments)[back[len(h) :]]
+            single = probe(bits, unique, segments)[back]
+            behind = np.concatenate([back[:1], back[:-1]])
+            behind[bounds[:-1]] = np.searchsorted(unique, END)  # each text has an end token, so it is there
+            context = probe(bits, totals_key(unique), segments)[behind]
             unique, back = np.unique(textscan.combine(before, h), return_inverse=True)
             double = probe(bits, unique, segments)[back]
             p1 = (single + 1) / space
