@@ -4,7 +4,11 @@ A paragraph is a line of at least MIN_WORDS words, A-Z lowered; shorter lines
 (titles, licence notes) are never compared.  Paragraphs link from a Jaccard
 similarity of 0.8 of their five-word shingles, confirmed on whole sets.  With
 12 bands of 3 rows a pair right at 0.8 is missed with chance 2e-4, equal
-paragraphs never.  Null and empty texts have no paragraph; ties of the kept
+paragraphs never.  Passages that start or end inside a line are found by runs of
+content-defined pieces: a text is cut at words whose hash is the least among
+REACH words on either side, so equal passages are cut alike wherever they stand;
+a run of pieces that occur in other documents too counts from MIN_WORDS words.
+Null and empty texts have no paragraph; ties of the kept
 place go to the smallest (doc_id, paragraph); a null id sorts first.
 """
 
@@ -12,7 +16,7 @@ from __future__ import annotations
 
 import numpy as np
 import pyarrow as pa
-from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
 from . import near, textscan
@@ -21,6 +25,7 @@ from .common import documents, settle
 PLAN = near.Plan(bands=12, rows=3, bits=128, num=80, den=100)
 SHINGLE = 5
 MIN_WORDS = 20
+REACH = 6
 
 
 def paragraph_words(batch: pa.RecordBatch, least: int) -> tuple[textscan.Words, np.ndarray, np.ndarray]:
@@ -62,7 +67,10 @@ def paragraphs(docs: DataFrame, sketched: bool, plan: near.Plan = PLAN, size: in
 
 
 def repeated_paragraphs(docs: DataFrame, plan: near.Plan = PLAN, size: int = SHINGLE, least: int = MIN_WORDS) -> DataFrame:
-    """(doc_id, paragraph, n_words, keeper_doc_id, keeper_paragraph, kept): paragraphs that near-equal ones in other documents."""
+    """(doc_id, kind, place, n_words, keeper_doc_id, keeper_place, kept) of each passage that other documents repeat.
+
+    kind 'line': place is a line number, and the keeper the first near-equal line; kind 'run': place is a word number.
+    """
     docs = docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text")
     units = settle(paragraphs(docs, False, plan, size, least), "paragraphs")
     made = paragraphs(docs, True, plan, size, least).groupBy("cls")
@@ -86,8 +94,56 @@ def repeated_paragraphs(docs: DataFrame, plan: near.Plan = PLAN, size: int = SHI
     placed = settle(units.join(named, "cls").select("doc_id", "paragraph", "n_words", "component"), "placed")
     heads = placed.groupBy("component").agg(F.min(F.struct("doc_id", "paragraph")).alias("keeper"), F.max("doc_id").alias("last_id"))
     heads = settle(heads.where("NOT keeper.doc_id <=> last_id"), "heads")
-    out = placed.join(heads, "component").select("doc_id", "paragraph", "n_words", F.col("keeper.doc_id").alias("keeper_doc_id"), F.col("keeper.paragraph").alias("keeper_paragraph"))
-    return out.withColumn("kept", F.expr("doc_id <=> keeper_doc_id AND paragraph = keeper_paragraph"))
+    out = placed.join(heads, "component").select("doc_id", F.lit("line").alias("kind"), F.col("paragraph").alias("place"), "n_words", F.col("keeper.doc_id").alias("keeper_doc_id"), F.col("keeper.paragraph").alias("keeper_place"))
+    lines = out.withColumn("kept", F.expr("doc_id <=> keeper_doc_id AND place = keeper_place"))
+    return lines.unionByName(repeated_runs(docs, least))
+
+
+def cut_places(words: textscan.Words, reach: int) -> np.ndarray:
+    """Whether each word starts a piece: its hash is the least around it, the first of equal ones, or a text starts."""
+    h, n = words.hashes, len(words.hashes)
+    owner = np.repeat(np.arange(len(words.bounds) - 1), np.diff(words.bounds))
+    least = np.ones(n, bool)
+    for k in range(1, reach + 1):
+        other = owner[k:] != owner[:-k]
+        least[k:] &= (h[k:] < h[:-k]) | other
+        least[:-k] &= (h[:-k] <= h[k:]) | other
+    least[words.bounds[:-1][np.diff(words.bounds) > 0]] = True
+    return least
+
+
+def pieces(docs: DataFrame, reach: int = REACH) -> DataFrame:
+    """(doc_id, piece, first_word, n_words, cls) of the content-defined pieces of each text; cls is of the words in order."""
+
+    def part(batch):
+        for cut in textscan.slices(batch, "text"):
+            words = textscan.scan(cut.column(1))
+            starts = np.flatnonzero(cut_places(words, reach))
+            if not len(starts):
+                continue
+            sizes = np.diff(np.append(starts, len(words.hashes)))
+            inside = np.arange(len(words.hashes)) - np.repeat(starts, sizes)
+            weight = textscan.finish(inside.astype(np.uint64) + np.uint64(1)) | np.uint64(1)
+            cls = textscan.combine(np.add.reduceat(words.hashes * weight, starts), sizes.astype(np.uint64))
+            text = np.searchsorted(words.bounds, starts, "right") - 1
+            first = starts - words.bounds[text]
+            number = np.arange(len(starts)) - np.searchsorted(starts, words.bounds[text])
+            keep = sizes > reach // 2
+            yield pa.RecordBatch.from_arrays([cut.column(0).take(pa.array(text[keep])), pa.array(number[keep]), pa.array(first[keep]), pa.array(sizes[keep]), pa.array(cls.view(np.int64)[keep])], names=["doc_id", "piece", "first_word", "n_words", "cls"])
+
+    return docs.select("doc_id", "text").mapInArrow(near.as_batches(part), "doc_id long, piece long, first_word long, n_words long, cls long")
+
+
+def repeated_runs(docs: DataFrame, least: int = MIN_WORDS, reach: int = REACH) -> DataFrame:
+    """Runs of pieces of a document that all occur in other documents; the keeper is the smallest document that has one of them."""
+    made = pieces(docs, reach)
+    heads = made.groupBy("cls").agg(F.min("doc_id").alias("keeper"), F.max("doc_id").alias("last_id"))
+    heads = settle(heads.where("NOT keeper <=> last_id").select("cls", "keeper"), "pieces")
+    found = made.join(heads, "cls").select("doc_id", "piece", "first_word", "n_words", "keeper")
+    place = F.dense_rank().over(Window.partitionBy("doc_id").orderBy("piece"))
+    runs = found.withColumn("run", F.col("piece") - place).groupBy("doc_id", "run", "piece").agg(F.max("n_words").alias("n_words"), F.min("first_word").alias("first_word"), F.min("keeper").alias("keeper"))
+    runs = runs.groupBy("doc_id", "run").agg(F.min("first_word").alias("place"), F.sum("n_words").alias("n_words"), F.min("keeper").alias("keeper_doc_id")).where(F.col("n_words") >= least)
+    return runs.select("doc_id", F.lit("run").alias("kind"), "place", "n_words", "keeper_doc_id", F.lit(None).cast("long").alias("keeper_place"), F.expr("doc_id <=> keeper_doc_id").alias("kept"))
 
 
 def op8_paragraph_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:

@@ -284,8 +284,8 @@ def test_paragraphs(docs, rows):
         if len({p[0] for p in g}) > 1:
             keeper = min((p[0], p[1]) for p in g)
             want.update((p[0], p[1], len(words(p[2])), *keeper) for p in g)
-    out = paragraph_dedup.repeated_paragraphs(docs)
-    got = Counter(tuple(-1 if x is None else x for x in (r["doc_id"], r["paragraph"], r["n_words"], r["keeper_doc_id"], r["keeper_paragraph"])) for r in out.collect())
+    out = paragraph_dedup.repeated_paragraphs(docs).where("kind = 'line'")
+    got = Counter(tuple(-1 if x is None else x for x in (r["doc_id"], r["place"], r["n_words"], r["keeper_doc_id"], r["keeper_place"])) for r in out.collect())
     assert got == want and sum(want.values()) > 10
 
 
@@ -297,3 +297,22 @@ def test_empty_table(spark, run):
 def test_empty_quality(spark):
     none = spark.createDataFrame([], "doc_id long, text string, lang string, quality int")
     assert quality_rules.judged(none, none).collect() == []
+
+
+def test_passages_inside_lines(spark):
+    """Passages of 55 words put into other words, over line ends; clean texts and short notices stay out."""
+    import random
+
+    rng = random.Random(1)
+    fresh = lambda n: [f"w{rng.randrange(10**9)}" for _ in range(n)]
+    shared = [fresh(55) for _ in range(30)]
+    notice = "this work is licensed under the general public license version three".split()
+    texts = []
+    for i in range(120):
+        body = [*fresh(40), *(shared[i // 4] if i % 4 < 2 else fresh(55)), *fresh(40), *(notice if i % 3 == 0 else [])]
+        texts.append((i, " ".join(w + ("\n" if k % (17 + i % 5) == 0 else "") for k, w in enumerate(body))))
+    found = paragraph_dedup.repeated_paragraphs(spark.createDataFrame(texts, "doc_id long, text string")).collect()
+    planted = {i for i in range(120) if i % 4 < 2}
+    got = {r["doc_id"] for r in found}
+    assert got <= planted and len(got) >= 0.95 * len(planted)
+    assert all(40 - 12 <= r["place"] <= 95 for r in found if r["kind"] == "run")
