@@ -92,16 +92,14 @@ def components(edges: DataFrame, label: str = "component") -> DataFrame:
         now = settle(lower.select("node", "component").join(up, "component").select("node", F.col("root").alias("component")), f"{label}-jump")
 
 
-def confirmed(pairs: DataFrame, sets: Callable[[DataFrame], DataFrame], plan: Plan) -> DataFrame:
-    """The pairs (a, b) whose whole sets are as similar as asked."""
-    pairs = settle(pairs, "pairs")
-    needed = pairs.select(F.col("a").alias("cls")).union(pairs.select(F.col("b").alias("cls"))).distinct()
-    items = settle(sets(needed), "sets")
+def confirmed(pairs: DataFrame, items: DataFrame, plan: Plan) -> DataFrame:
+    """The pairs (a, b) whose whole sets (cls, items) are as similar as asked."""
     left = items.select(F.col("cls").alias("a"), F.col("items").alias("x"))
-    right = items.select(F.col("cls").alias("b"), F.col("items").alias("y"))
+    right = items.select(F.col("cls").alias("c"), F.col("items").alias("y"))
     shared = F.size(F.array_intersect("x", "y"))
-    both = pairs.join(left, "a").join(right, "b").select("a", "b", shared.alias("shared"), (F.size("x") + F.size("y")).alias("total"))
-    return settle(both.where(f"shared * {plan.den}L >= {plan.num}L * (total - shared)").select("a", "b"), "links")
+    alike = shared * F.lit(plan.den) >= (F.size("x") + F.size("y") - shared) * F.lit(plan.num)
+    both = pairs.select("a", "b").join(left, "a").join(right, (F.col("b") == F.col("c")) & alike)
+    return settle(both.select("a", "b"), "links")
 
 
 def own_items(items: DataFrame) -> DataFrame:
@@ -121,12 +119,23 @@ def link(classes: DataFrame, sets: Callable[[DataFrame], DataFrame], plan: Plan)
     weight = settle(shared.groupBy("cls").agg(F.sum("members").alias("weight")), "weight")
     shared = shared.drop("members").join(weight, "cls")
     pivots = shared.groupBy("bucket").agg(F.max(F.struct("weight", "cls", "n", "odd")).alias("p"))
-    pivots = settle(pivots.select("bucket", F.col("p.cls").alias("pivot"), F.col("p.n").alias("pivot_n"), F.col("p.odd").alias("pivot_odd")), "pivots")
+    pivots = settle(pivots.select("bucket", F.col("p.weight").alias("pivot_weight"), F.col("p.cls").alias("pivot"), F.col("p.n").alias("pivot_n"), F.col("p.odd").alias("pivot_odd")), "pivots")
     close = differing_bits(F.col("odd"), F.col("pivot_odd"), plan) <= plan.most_bits()
     fits = F.least("n", "pivot_n") * F.lit(plan.den) >= F.greatest("n", "pivot_n") * F.lit(plan.num)
     first = shared.join(pivots, "bucket").where((F.col("cls") != F.col("pivot")) & fits & close)
-    links = confirmed(first.select(F.col("cls").alias("a"), F.col("pivot").alias("b")).distinct(), sets, plan)
+    # each class meets its strongest pivot first, and another only if it is then still apart from it
+    pairs = settle(first.groupBy(F.col("cls").alias("a"), F.col("pivot").alias("b")).agg(F.max("pivot_weight").alias("weight")), "pairs")
+    needed = pairs.select(F.col("a").alias("cls")).union(pairs.select(F.col("b").alias("cls"))).distinct()
+    items = settle(sets(needed), "sets")
+    strongest = settle(pairs.groupBy("a").agg(F.max(F.struct("weight", "b")).alias("p")).select("a", F.col("p.b").alias("b")), "strongest")
+    links = confirmed(strongest, items, plan)
     found = components(links)
+    root = lambda c: found.select(F.col("node").alias(c), F.col("component").alias(f"root_{c}"))
+    apart = pairs.join(root("a"), "a", "left").join(root("b"), "b", "left").where(F.coalesce("root_a", "a") != F.coalesce("root_b", "b"))
+    apart = settle(apart.select("a", "b").join(strongest, ["a", "b"], "left_anti"), "apart")
+    if not apart.isEmpty():
+        links = settle(links.union(confirmed(apart, items, plan)), "links")
+        found = components(links)
 
     named = found.select(F.col("node").alias("cls"), "component")
     members = shared.drop("weight").join(named, "cls", "left").withColumn("component", F.coalesce("component", "cls"))
