@@ -54,7 +54,6 @@ def blob_id(text: Column) -> Column:
 
 def scan_blobs(blobs: DataFrame, rules: tuple[Rule, ...] = RULES) -> DataFrame:
     """(blob, rank, kind, start, stop) of the matches in blobs (blob, text)."""
-    hinted = blobs.where(F.col("text").rlike("|".join(r.hint for r in rules)))
     parts = []
     for rank, r in enumerate(rules):
         found = F.when(F.col("text").rlike(r.hint), F.regexp_extract_all("text", F.lit(r.pattern), F.lit(0)))
@@ -62,7 +61,7 @@ def scan_blobs(blobs: DataFrame, rules: tuple[Rule, ...] = RULES) -> DataFrame:
         between = F.transform(F.split("text", r.pattern), lambda x: F.length(x))
         zipped = F.arrays_zip(F.slice(between, 1, F.size(found)).alias("gap"), F.transform(found, lambda x: F.length(x)).alias("size"), F.transform(groups, lambda x: F.length(x)).alias("group"))
         parts.append(F.when(F.size(found) > 0, F.struct(F.lit(rank).alias("rank"), zipped.alias("m"))))
-    each = hinted.select("blob", F.explode(F.filter(F.array(*parts), lambda x: x.isNotNull())).alias("k"))
+    each = blobs.select("blob", F.explode(F.filter(F.array(*parts), lambda x: x.isNotNull())).alias("k"))
     flat = each.select("blob", "k.rank", F.posexplode("k.m").alias("i", "m"))
     order = Window.partitionBy("blob", "rank").orderBy("i").rowsBetween(Window.unboundedPreceding, 0)
     stop = F.sum(F.col("m.gap") + F.col("m.size")).over(order)
@@ -73,17 +72,23 @@ def scan_blobs(blobs: DataFrame, rules: tuple[Rule, ...] = RULES) -> DataFrame:
 
 
 def unseen(docs: DataFrame, ledger: DataFrame | None, rules: tuple[Rule, ...] = RULES) -> DataFrame:
-    """(blob, text) once for each text that the ledger (blob, rules) has no entry of for this version."""
+    """(blob, text) of each row whose text the ledger (blob, rules) has no entry of for this version."""
     blobs = docs.select(blob_id(text_or_empty()).alias("blob"), text_or_empty().alias("text"))
     if ledger is not None:
         blobs = blobs.join(ledger.where(F.col("rules") == version(rules)).select("blob"), "blob", "left_anti")
-    return blobs.dropDuplicates(["blob"])
+    return blobs
+
+
+def hinted(blobs: DataFrame, rules: tuple[Rule, ...] = RULES) -> DataFrame:
+    """The blobs that hold any rule's hint, once each; only their texts are shuffled."""
+    return blobs.where(F.col("text").rlike("|".join(r.hint for r in rules))).dropDuplicates(["blob"])
 
 
 def extend_ledger(docs: DataFrame, ledger: DataFrame | None, rules: tuple[Rule, ...] = RULES) -> tuple[DataFrame, DataFrame]:
     """(new findings, new ledger entries (blob, rules)) of a further batch of versions."""
     fresh = unseen(docs, ledger, rules)
-    return scan_blobs(fresh, rules).withColumn("rules", F.lit(version(rules))), fresh.select("blob", F.lit(version(rules)).alias("rules"))
+    entries = fresh.select("blob").distinct().withColumn("rules", F.lit(version(rules)))
+    return scan_blobs(hinted(fresh, rules), rules).withColumn("rules", F.lit(version(rules))), entries
 
 
 def findings_by_row(docs: DataFrame, findings: DataFrame, rules: tuple[Rule, ...] = RULES, keep: tuple[str, ...] = ("doc_id",)) -> DataFrame:
