@@ -11,12 +11,19 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from pathviews.llm import bpe, minhash_dedup, mixing, quality_rules, secret_scan
-from pathviews.llm.common import settle
+from pathviews.llm.common import settle, settle_alone
 
 
-def numbered(docs: DataFrame) -> DataFrame:
-    """Rows packed beside a number of their own, which tells repeated rows apart."""
-    return settle(docs.select(F.struct(*docs.columns).alias("row"), F.monotonically_increasing_id().alias("at")), "numbered")
+def keyed(docs: DataFrame) -> DataFrame:
+    """Rows packed beside a key of 128 bits of their own; only equal rows share one."""
+    key = F.struct(F.xxhash64(*docs.columns).alias("x"), F.xxhash64(F.lit(1), *docs.columns).alias("y"))
+    return docs.select(F.struct(*docs.columns).alias("row"), key.alias("at"))
+
+
+def picked(docs: DataFrame, plan: DataFrame) -> DataFrame:
+    """Each different row of docs as often as plan (at, copies) says."""
+    rows = keyed(docs).dropDuplicates(["at"]).join(plan, "at")
+    return rows.select("row", F.explode(F.sequence(F.lit(1), "copies")).alias("copy")).select("row.*")
 
 
 def drop_bad(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
@@ -25,11 +32,15 @@ def drop_bad(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
 
 
 def drop_near_duplicates(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """One row of each group of near-duplicates: of the smallest id, then the first."""
-    rows = numbered(docs)
-    found = minhash_dedup.near_duplicates(rows.select(F.struct("row.doc_id", "at").alias("doc_id"), F.col("row.text").alias("text")))
-    kept = found.where("kept").select(F.col("doc_id.at").alias("at"))
-    return rows.join(settle(kept, "kept"), "at", "left_semi").select("row.*")
+    """One row of each group of near-duplicates, that of the smallest id, and every row without words."""
+
+    def plan() -> DataFrame:
+        rows = keyed(docs).select(F.struct("row.doc_id", "at").alias("doc_id"), F.col("row.text").alias("text"))
+        kept = minhash_dedup.near_duplicates(rows).where("kept")
+        equal = kept.groupBy(F.col("doc_id.at").alias("at")).agg(F.count("*").cast("int").alias("equal"), F.max("n_shingles").alias("n"))
+        return equal.select("at", F.when(F.col("n") > 0, 1).otherwise(F.col("equal")).alias("copies"))
+
+    return picked(docs, settle_alone(spark, plan, "kept"))
 
 
 def put_out_secrets(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
@@ -40,10 +51,14 @@ def put_out_secrets(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFr
 
 def mix(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """Each row as often as the mix takes it, to the nearest whole number; rows without words are taken never."""
-    rows = numbered(docs)
-    plan = mixing.mixed(rows.select(F.col("row.doc_id").alias("doc_id"), F.col("row.text").alias("text"), F.col("row.source").alias("source"), "at"), keep=("doc_id", "at"))
-    copies = settle(plan.where("size > 0").select("at", F.round(F.col("taken") / F.col("size")).cast("int").alias("copies")).where("copies > 0"), "copies")
-    return rows.join(copies, "at").select("row", F.explode(F.sequence(F.lit(1), "copies")).alias("copy")).select("row.*")
+
+    def plan() -> DataFrame:
+        rows = keyed(docs)
+        taken = mixing.mixed(rows.select(F.col("row.doc_id").alias("doc_id"), F.col("row.text").alias("text"), F.col("row.source").alias("source"), "at"), keep=("doc_id", "at"))
+        copies = F.sum(F.round(F.col("taken") / F.col("size"))).cast("int").alias("copies")
+        return taken.where("size > 0").groupBy("at").agg(copies).where("copies > 0")
+
+    return picked(docs, settle_alone(spark, plan, "copies"))
 
 
 def encode(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:

@@ -4,7 +4,7 @@ from __future__ import annotations
 
 import tempfile
 import uuid
-from collections.abc import Sequence
+from collections.abc import Callable, Sequence
 
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
@@ -53,13 +53,25 @@ def settle(frame: DataFrame, label: str = "step", partition_by: Sequence[str] =
     if partition_by:
         writer = writer.partitionBy(*partition_by)
     writer.parquet(path)
+    if _passing:
+        _passing[-1].append(path)
     return frame.sparkSession.read.schema(frame.schema).parquet(path)
 
 
-def drop_settled(frame: DataFrame) -> None:
-    """Remove the table behind a settled frame that nothing reads any more."""
-    jvm = frame.sparkSession._jvm
-    conf = frame.sparkSession._jsc.hadoopConfiguration()
-    for folder in {f.rsplit("/", 1)[0] for f in frame.inputFiles()}:
-        path = jvm.org.apache.hadoop.fs.Path(folder)
+#: Tables settled by each settle_alone() under way.
+_passing: list[list[str]] = []
+
+
+def settle_alone(spark: SparkSession, make: Callable[[], DataFrame], label: str = "step") -> DataFrame:
+    """Settle the frame that make() gives and remove the tables that make() settled on its way; nothing else may read them."""
+    _passing.append([])
+    try:
+        frame = make()
+    finally:
+        passed = _passing.pop()
+    kept = settle(frame, label)
+    conf = spark.sparkContext._jsc.hadoopConfiguration()
+    for folder in passed:
+        path = spark.sparkContext._jvm.org.apache.hadoop.fs.Path(folder)
         path.getFileSystem(conf).delete(path, True)
+    return kept
