@@ -31,7 +31,7 @@ def sketches(docs: DataFrame, plan: near.Plan = PLAN, size: int = SHINGLE) -> Da
     kind = docs.schema["doc_id"].dataType.simpleString()
 
     def part(batch):
-        for cut in textscan.slices(batch, "text"):
+        for cut in textscan.slices(batch, "text", textscan.SLICE):
             values, bounds = shingle_sets(cut, size)
             counts = np.diff(bounds)
             full = np.flatnonzero(counts)
@@ -54,7 +54,7 @@ def near_duplicates(docs: DataFrame, plan: near.Plan = PLAN, size: int = SHINGLE
 
     def sets(needed: DataFrame) -> DataFrame:
         def part(batch):
-            for cut in textscan.slices(batch, "text"):
+            for cut in textscan.slices(batch, "text", textscan.SLICE):
                 values, bounds = shingle_sets(cut, size)
                 yield pa.RecordBatch.from_arrays([pa.array(near.set_identity(values, bounds).view(np.int64)), textscan.long_lists(values, bounds)], names=["cls", "items"])
 
