@@ -4,7 +4,7 @@ from __future__ import annotations
 
 from importlib import import_module
 
-PARTS = ("paths", "words", "relational")
+PARTS = ("paths", "words", "relational", "streams")
 
 
 def queries() -> dict:
