@@ -3,7 +3,9 @@
 A count c of an n-gram is held as its level, 1 + floor(log(c) / log(BASE)):
 the filter holds the n-gram once for each level up to it, and a count is read
 back by probing level after level until one is missing.  Unigrams and bigrams
-are smoothed with a Dirichlet prior.  The exact unigram counts give the base
+are smoothed with a Dirichlet prior.  The filter lies in segments of a megabyte,
+as many as its entries need; slices of the texts send the keys they want to
+the segments and get levels back, so no process holds it whole.  The exact unigram counts give the base
 score: frequent words are looked up in a broadcast table of at most HEAD words,
 rare ones by a join.  Null texts count as empty (one end token); texts are
 learnt and scored whole; a null id counts as the empty id; repeated rows are
@@ -13,10 +15,12 @@ scored each.  Words are compared by 64-bit hashes.
 from __future__ import annotations
 
 import math
+from dataclasses import dataclass
 
 import numpy as np
 import pandas as pd
 import pyarrow as pa
+from pyspark import TaskContext
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
@@ -29,7 +33,6 @@ BASE = 1.5
 SEGMENT_BITS = 1 << 23
 BITS_PER_ENTRY = 14
 PROBES = 4
-MOST_SEGMENTS = 128  # of a megabyte: the bound of the broadcast filter
 PRIOR = 50.0
 LEAST_BIGRAM = 2
 END = np.uint64(0x1D8AF066E31D2C4F)
@@ -61,44 +64,105 @@ def segment_of(keys: np.ndarray, segments: int) -> np.ndarray:
     return ((keys >> np.uint64(40)) % np.uint64(segments)).astype(np.int64)
 
 
-def probe(bits: np.ndarray, keys: np.ndarray, segments: int) -> np.ndarray:
-    """Counts read from the filter: the middle of the highest level found, 0 if none."""
-    found = np.zeros(len(keys), np.int64)
+def levels_found(bits: np.ndarray, keys: np.ndarray) -> np.ndarray:
+    """The highest level in a row of each key of one segment's bits, 0 if none."""
+    found = np.zeros(len(keys), np.uint8)
     live, level = np.arange(len(keys)), 1
     while len(live):
         hit = np.ones(len(live), bool)
-        for s in spots(keys[live], level, segments):
+        for s in spots(keys[live], level, 1):
             hit &= (bits[s >> 3] >> (s & 7)) & 1 == 1
         live = live[hit]
         found[live] = level
         level += 1
-    low = BASE ** (found - 1)
+    return found
+
+
+def level_counts(found: np.ndarray) -> np.ndarray:
+    """The count each level stands for: its middle."""
+    low = BASE ** (found.astype(np.int64) - 1)
     return np.where(found == 0, 0.0, np.where(found == 1, 1.0, (np.ceil(low - 1e-9) + np.maximum(np.ceil(low * BASE - 1e-9) - 1, np.ceil(low - 1e-9))) / 2))
 
 
-def counted(docs: DataFrame, gram) -> DataFrame:
-    """(context, key, n) of the contexts and keys that `gram` makes of each slice, summed over all rows."""
+@dataclass
+class Slice:
+    """Texts of one slice as numbers of its distinct words, and its distinct bigrams as numbers of their two words."""
+
+    words: np.ndarray  # ascending
+    at: np.ndarray  # of each token
+    bounds: np.ndarray
+    learn: np.ndarray  # whether each text is learnt from
+
+    def __post_init__(self):
+        end = np.searchsorted(self.words, END)  # each text has an end token, so it is there
+        before = np.empty_like(self.at)
+        before[1:] = self.at[:-1]
+        before[self.bounds[:-1]] = end
+        pairs, self.pair_at = np.unique(before * len(self.words) + self.at, return_inverse=True)
+        self.before, self.word = np.divmod(pairs, len(self.words))
+
+    def pairs(self) -> np.ndarray:
+        return textscan.combine(self.words[self.before], self.words[self.word])
+
+    def learnt(self, at: np.ndarray, size: int) -> np.ndarray:
+        """How often each number occurs in the texts learnt from."""
+        return np.bincount(at[np.repeat(self.learn, np.diff(self.bounds))], minlength=size)
+
+    def wanted(self) -> np.ndarray:
+        """Keys whose counts the scores need: words, contexts, bigrams."""
+        return np.concatenate([self.words, totals_key(self.words), self.pairs()])
+
+
+def sliced(docs: DataFrame) -> DataFrame:
+    """Rows (slice, doc_id, held_out, bounds, words, at), one per slice of docs (doc_id, text, held_out)."""
+
+    def part(batches):
+        number = TaskContext.get().partitionId() << 32
+        for batch in batches:
+            for cut in textscan.slices(batch, "text", textscan.SLICE):
+                h, bounds = tokens(cut)
+                words, at = np.unique(h, return_inverse=True)
+                one = pa.array([0, cut.num_rows], pa.int32())
+                lists = [pa.ListArray.from_arrays(one, cut.column(i)) for i in (0, 2)]
+                packed = [pa.array([x.tobytes()], pa.binary()) for x in (bounds.astype(np.int64), words, at.astype(np.int32))]
+                yield pa.RecordBatch.from_arrays([pa.array([number]), *lists, *packed], names=["slice", "doc_id", "held_out", "bounds", "words", "at"])
+                number += 1
+
+    kind = docs.schema["doc_id"].dataType.simpleString()
+    return docs.select("doc_id", "text", "held_out").mapInArrow(part, f"slice long, doc_id array<{kind}>, held_out array<boolean>, bounds binary, words binary, at binary")
+
+
+def unpacked(row: dict) -> Slice:
+    bounds, words, at = (np.frombuffer(row[n], t) for n, t in (("bounds", np.int64), ("words", np.uint64), ("at", np.int32)))
+    return Slice(words, at.astype(np.int64), bounds, ~np.array(row["held_out"], bool))
+
+
+def each_slice(batch: pa.RecordBatch):
+    """(row, slice) of each row of a batch of slices."""
+    for i in range(batch.num_rows):
+        row = batch.slice(i, 1).to_pylist()[0]
+        yield row, unpacked(row)
+
+
+def counted(slices: DataFrame, gram) -> DataFrame:
+    """(context, key, n) of the (contexts, keys, counts) that `gram` makes of each slice, summed over all slices."""
 
     def part(batch):
-        for cut in textscan.slices(batch, "text"):
-            context, keys = gram(*tokens(cut))
-            if context is None:
-                keys, n = np.unique(keys, return_counts=True)
-                context = np.zeros_like(keys)
-            else:
-                keys, first, n = np.unique(keys, return_index=True, return_counts=True)
-                context = context[first]
-            yield pa.RecordBatch.from_arrays([pa.array(context.view(np.int64)), pa.array(keys.view(np.int64)), pa.array(n)], names=["context", "key", "n"])
+        for _, cut in each_slice(batch):
+            context, keys, n = gram(cut)
+            some = n > 0
+            yield pa.RecordBatch.from_arrays([pa.array(context[some].view(np.int64)), pa.array(keys[some].view(np.int64)), pa.array(n[some])], names=["context", "key", "n"])
+
+    needed = slices.select("held_out", "bounds", "words", "at")
+    return needed.mapInArrow(as_batches(part), "context long, key long, n long").groupBy("context", "key").agg(F.sum("n").alias("n"))
 
-    return docs.mapInArrow(as_batches(part), "context long, key long, n long").groupBy("context", "key").agg(F.sum("n").alias("n"))
 
+def count_words(cut: Slice) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+    return np.zeros_like(cut.words), cut.words, cut.learnt(cut.at, len(cut.words))
 
-def previous(h: np.ndarray, bounds: np.ndarray) -> np.ndarray:
-    """The token before each; before the first of a text, the end token."""
-    out = np.empty_like(h)
-    out[1:] = h[:-1]
-    out[bounds[:-1]] = END
-    return out
+
+def count_pairs(cut: Slice) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+    return totals_key(cut.words)[cut.before], cut.pairs(), cut.learnt(cut.pair_at, len(cut.word))
 
 
 def totals_key(context: np.ndarray) -> np.ndarray:
@@ -113,36 +177,48 @@ def look_up(keys: np.ndarray, table: np.ndarray, values: np.ndarray) -> np.ndarr
     return np.where(table[at] == keys, values[at], 0)
 
 
-def build_filter(grams: DataFrame) -> tuple[np.ndarray, int]:
-    """Bits of a log-frequency filter over (key, n), and its number of segments.
-
-    At more than MOST_SEGMENTS the rarest n-grams are left out, by the lowest
-    power of two as least count that fits.
-    """
-    level = F.floor(F.log(2.0, "n") + 1e-9).cast("int")
+def build_filter(grams: DataFrame) -> tuple[DataFrame, int]:
+    """(segment, bits) of a log-frequency filter over all of (key, n), and its number of segments, which grows with them."""
     entries = 1 + F.floor(F.log("n") / math.log(BASE) + 1e-9)
-    sizes = sorted((r[0], r[1]) for r in grams.groupBy(level.alias("l")).agg(F.sum(entries)).collect())  # at most 64 rows
-    while len(sizes) > 1 and sum(s for _, s in sizes) * BITS_PER_ENTRY > MOST_SEGMENTS * SEGMENT_BITS:
-        sizes.pop(0)
-    if sizes:
-        grams = grams.where(F.col("n") >= F.lit(1 << sizes[0][0]))
-    segments = max(1, math.ceil(sum(s for _, s in sizes) * BITS_PER_ENTRY / SEGMENT_BITS))
+    entered = grams.agg(F.coalesce(F.sum(entries), F.lit(0))).first()[0]
+    segments = max(1, math.ceil(entered * BITS_PER_ENTRY / SEGMENT_BITS))
 
     def fill(part: pd.DataFrame) -> pd.DataFrame:
         keys, n = part["key"].to_numpy().view(np.uint64), levels(part["n"].to_numpy())
         flags = np.zeros(SEGMENT_BITS, np.uint8)
         for step in range(1, int(n.max()) + 1):
-            for s in spots(keys[n >= step], step, segments):
-                flags[s % SEGMENT_BITS] = 1
+            for s in spots(keys[n >= step], step, 1):
+                flags[s] = 1
         return pd.DataFrame({"segment": part["segment"].iloc[:1], "bits": [np.packbits(flags, bitorder="little").tobytes()]})
 
     segment = F.pmod(F.shiftrightunsigned("key", 40), F.lit(segments)).cast("int")
     made = grams.select("key", "n", segment.alias("segment")).groupBy("segment").applyInPandas(fill, "segment int, bits binary")
-    bits = np.zeros(segments * SEGMENT_BITS // 8, np.uint8)
-    for row in settle(made, "filter").collect():  # at most MOST_SEGMENTS rows of a megabyte
-        at = row["segment"] * SEGMENT_BITS // 8
-        bits[at : at + SEGMENT_BITS // 8] = np.frombuffer(row["bits"], np.uint8)
-    return bits, segments
+    return settle(made, "filter"), segments
+
+
+def probed(slices: DataFrame, bits: DataFrame, segments: int) -> DataFrame:
+    """(slice, segment, levels) of the keys each slice wants: they go to their segment, and one byte for each comes back."""
+
+    def ask(batch):
+        for row, cut in each_slice(batch):
+            keys = cut.wanted()
+            segment = segment_of(keys, segments)
+            order = np.argsort(segment, kind="stable")
+            some, first = np.unique(segment[order], return_index=True)
+            keys = [k.tobytes() for k in np.split(keys[order], first[1:])]
+            yield pa.RecordBatch.from_arrays([pa.array([row["slice"]] * len(some), pa.int64()), pa.array(some.astype(np.int32)), pa.array(keys, pa.binary())], names=["slice", "segment", "keys"])
+
+    def answer(asked: pa.Table, held: pa.Table) -> pa.Table:
+        lists = [np.frombuffer(k.as_py(), np.uint64) for k in asked["keys"]]
+        if lists and held.num_rows:
+            found = levels_found(np.frombuffer(held["bits"][0].as_py(), np.uint8), np.concatenate(lists))
+        else:
+            found = np.zeros(sum(map(len, lists)), np.uint8)
+        parts = np.split(found, np.cumsum([len(x) for x in lists])[:-1]) if lists else []
+        return pa.table([asked["slice"], asked["segment"], pa.array([p.tobytes() for p in parts], pa.binary())], names=["slice", "segment", "levels"])
+
+    asked = slices.mapInArrow(as_batches(ask), "slice long, segment int, keys binary")
+    return asked.groupBy("segment").cogroup(bits.groupBy("segment")).applyInArrow(answer, "slice long, segment int, levels binary")
 
 
 def scores(docs: DataFrame, held_out=None) -> DataFrame:
@@ -150,9 +226,8 @@ def scores(docs: DataFrame, held_out=None) -> DataFrame:
     spark = docs.sparkSession
     if held_out is None:
         held_out = F.crc32(F.coalesce(F.col("doc_id").cast("string"), F.lit(""))) % 7 == 2
-    docs = docs.select("doc_id", "text")
-    train = docs.where(~held_out)
-    words = settle(counted(train, lambda h, b: (None, h)).select("key", "n"), "words")
+    slices = settle(sliced(docs.select("doc_id", "text", held_out.alias("held_out"))), "slices")
+    words = settle(counted(slices, count_words).select("key", "n"), "words")
     total, kinds = words.agg(F.coalesce(F.sum("n"), F.lit(0)), F.count("*")).first()
     steps = sorted(((r[0], r[1]) for r in words.groupBy(F.floor(F.log(2.0, "n") + 1e-9).cast("int")).count().collect()), reverse=True)  # at most 64 rows
     held, least = 0, 1 << 62
@@ -165,50 +240,41 @@ def scores(docs: DataFrame, held_out=None) -> DataFrame:
     order = np.argsort(keys)
     head = spark.sparkContext.broadcast((keys[order], frequent["n"].to_numpy()[order]))
 
-    def pairs(h, bounds):
-        table, n = head.value
-        unique, back = np.unique(h, return_inverse=True)
-        ok = (look_up(unique, table, n) > 1)[back]
-        before = previous(h, bounds)
-        fit = ok & np.where(before == END, True, np.concatenate([[True], ok[:-1]]))
-        return totals_key(before[fit]), textscan.combine(before[fit], h[fit])
-
-    bigrams = settle(counted(train, pairs).where(F.col("n") >= LEAST_BIGRAM), "bigrams")
+    bigrams = settle(counted(slices, count_pairs).where(F.col("n") >= LEAST_BIGRAM), "bigrams")
     totals = bigrams.groupBy("context").agg(F.sum("n").alias("n"))
     bits, segments = build_filter(words.union(bigrams.select("key", "n")).union(totals))
-    held_filter = spark.sparkContext.broadcast(bits)
     space = float(total + kinds + 1)
 
-    def part(batch):
+    def score(left: pa.Table, right: pa.Table) -> pa.Table:
         table, n = head.value
-        bits = held_filter.value
-        for cut in textscan.slices(batch, "text"):
-            h, bounds = tokens(cut)
-            owner = np.repeat(np.arange(cut.num_rows), np.diff(bounds))
-            unique, back = np.unique(h, return_inverse=True)
-            exact = look_up(unique, table, n)[back]
-            add = lambda x: np.add.reduceat(x, bounds[:-1])  # noqa: E731  each text has a token
-            base = add(np.where(exact > 0, np.log10((exact + 1) / space), 0.0))
-            before = previous(h, bounds)
-            single = probe(bits, unique, segments)[back]
-            behind = np.concatenate([back[:1], back[:-1]])
-            behind[bounds[:-1]] = np.searchsorted(unique, END)  # each text has an end token, so it is there
-            context = probe(bits, totals_key(unique), segments)[behind]
-            unique, back = np.unique(textscan.combine(before, h), return_inverse=True)
-            double = probe(bits, unique, segments)[back]
-            p1 = (single + 1) / space
-            context = np.maximum(context, double)
-            score = add(np.log10(np.minimum(1.0, (double + PRIOR * p1) / (context + PRIOR))))
-            rare = exact == 0
-            far, far_bounds = textscan.distinct_within(h[rare], np.searchsorted(owner[rare], np.arange(cut.num_rows + 1)))
-            far_n = _multiplicity(h[rare], owner[rare], cut.num_rows)
-            yield pa.RecordBatch.from_arrays(
-                [cut.column(0), cut.column(2), pa.array(np.diff(bounds)), pa.array(add((exact > 0).astype(np.int64))), pa.array(base), pa.array(score), textscan.long_lists(far, far_bounds), textscan.long_lists(far_n, far_bounds)],
-                names=["doc_id", "held_out", "n_tokens", "head_known", "head_base", "score", "rare", "rare_n"],
-            )
+        row = left.to_pylist()[0]
+        cut = unpacked(row)
+        keys = cut.wanted()
+        back = right.sort_by("segment")["levels"].to_pylist()
+        count = np.empty(len(keys))
+        count[np.argsort(segment_of(keys, segments), kind="stable")] = level_counts(np.frombuffer(b"".join(back), np.uint8))
+        single, context, double = np.split(count, [len(cut.words), 2 * len(cut.words)])
+        p1 = (single[cut.word] + 1) / space
+        context = np.maximum(context[cut.before], double)
+        of_pair = np.log10(np.minimum(1.0, (double + PRIOR * p1) / (context + PRIOR)))
+        rows = len(row["doc_id"])
+        owner = np.repeat(np.arange(rows), np.diff(cut.bounds))
+        exact = look_up(cut.words, table, n)[cut.at]
+        add = lambda x: np.add.reduceat(x, cut.bounds[:-1])  # noqa: E731  each text has a token
+        base = add(np.where(exact > 0, np.log10((exact + 1) / space), 0.0))
+        rare = exact == 0
+        h = cut.words[cut.at[rare]]
+        far, far_bounds = textscan.distinct_within(h, np.searchsorted(owner[rare], np.arange(rows + 1)))
+        far_n = _multiplicity(h, owner[rare], rows)
+        ids, held = (left[c].combine_chunks().flatten() for c in ("doc_id", "held_out"))
+        return pa.table(
+            [ids, held, pa.array(np.diff(cut.bounds)), pa.array(add((exact > 0).astype(np.int64))), pa.array(base), pa.array(add(of_pair[cut.pair_at])), textscan.long_lists(far, far_bounds), textscan.long_lists(far_n, far_bounds)],
+            names=["doc_id", "held_out", "n_tokens", "head_known", "head_base", "score", "rare", "rare_n"],
+        )
 
     kind = docs.schema["doc_id"].dataType.simpleString()
-    made = docs.select("doc_id", "text", held_out.alias("held_out")).mapInArrow(as_batches(part), f"doc_id {kind}, held_out boolean, n_tokens long, head_known long, head_base double, score double, rare array<long>, rare_n array<long>")
+    both = slices.groupBy("slice").cogroup(probed(slices, bits, segments).groupBy("slice"))
+    made = both.applyInArrow(score, f"doc_id {kind}, held_out boolean, n_tokens long, head_known long, head_base double, score double, rare array<long>, rare_n array<long>")
     made = settle(made.withColumn("row", F.monotonically_increasing_id()), "scored")
     rare = made.select("row", F.explode(F.arrays_zip("rare", "rare_n")).alias("r")).select("row", F.col("r.rare").alias("key"), F.col("r.rare_n").alias("m"))
     few = words.where(F.col("n") < least).select("key", "n")

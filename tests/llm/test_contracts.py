@@ -98,6 +98,43 @@ def test_lm_rare_words_by_join(docs, monkeypatch):
     assert gathered(frame, "doc_id", "n_tokens", "n_known") == full
 
 
+def test_lm_score_does_not_depend_on_head(docs, monkeypatch):
+    full = sorted((str(r["doc_id"]), r["n_tokens"], r["score"]) for r in lm_scoring.scores(docs).collect())
+    monkeypatch.setattr(lm_scoring, "HEAD", 20)
+    few = sorted((str(r["doc_id"]), r["n_tokens"], r["score"]) for r in lm_scoring.scores(docs).collect())
+    assert [x[:2] for x in few] == [x[:2] for x in full] and [x[2] for x in few] == pytest.approx([x[2] for x in full], rel=1e-9)
+
+
+def test_lm_score_equals_plain_model(docs, rows, monkeypatch):
+    """With a filter too sparse for false hits, in many segments, scores equal those of a plain model that holds all n-grams."""
+    monkeypatch.setattr(lm_scoring, "BITS_PER_ENTRY", 1 << 12)
+    monkeypatch.setattr(lm_scoring, "HEAD", 20)
+    texts = [(i, ["", *(w.translate(LOWER) for w in words(t)), ""]) for i, t, *_ in rows]
+    single, double, context = Counter(), Counter(), Counter()
+    for i, w in texts:
+        if zlib.crc32(str(i).encode() if i is not None else b"") % 7 != 2:
+            single.update(w[1:])
+            double.update(zip(w[:-1], w[1:], strict=True))
+    for (a, _), n in double.items():
+        context[a] += n if n > 1 else 0
+    space = sum(single.values()) + len(single) + 1
+
+    def held(n):
+        if n < 3:
+            return n
+        low = lm_scoring.BASE ** math.floor(math.log(n) / math.log(lm_scoring.BASE) + 1e-9)
+        first = math.ceil(low - 1e-9)
+        return (first + max(math.ceil(low * lm_scoring.BASE - 1e-9) - 1, first)) / 2
+
+    def score(a, b):
+        n = held(double[a, b]) if double[a, b] > 1 else 0
+        return math.log10(min(1, (n + lm_scoring.PRIOR * (held(single[b]) + 1) / space) / (max(held(context[a]), n) + lm_scoring.PRIOR)))
+
+    want = sorted((str(i), len(w) - 1, sum(map(score, w[:-1], w[1:]))) for i, w in texts)
+    got = sorted((str(r["doc_id"]), r["n_tokens"], r["score"]) for r in lm_scoring.scores(docs).collect())
+    assert [x[:2] for x in got] == [x[:2] for x in want] and [x[2] for x in got] == pytest.approx([x[2] for x in want], rel=1e-6)
+
+
 def test_bloom_levels():
     import numpy as np
 
