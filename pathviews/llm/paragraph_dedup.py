@@ -135,14 +135,16 @@ def pieces(docs: DataFrame, reach: int = REACH) -> DataFrame:
 
 
 def repeated_runs(docs: DataFrame, least: int = MIN_WORDS, reach: int = REACH) -> DataFrame:
-    """Runs of pieces of a document that all occur in other documents; the keeper is the smallest document that has one of them."""
+    """Runs of pieces of a document that all occur in other documents, parted where the keeper, the first document with a piece, changes."""
     made = pieces(docs, reach)
     heads = made.groupBy("cls").agg(F.min("doc_id").alias("keeper"), F.max("doc_id").alias("last_id"))
     heads = settle(heads.where("NOT keeper <=> last_id").select("cls", "keeper"), "pieces")
     found = made.join(heads, "cls").select("doc_id", "piece", "first_word", "n_words", "keeper")
-    place = F.dense_rank().over(Window.partitionBy("doc_id").orderBy("piece"))
-    runs = found.withColumn("run", F.col("piece") - place).groupBy("doc_id", "run", "piece").agg(F.max("n_words").alias("n_words"), F.min("first_word").alias("first_word"), F.min("keeper").alias("keeper"))
-    runs = runs.groupBy("doc_id", "run").agg(F.min("first_word").alias("place"), F.sum("n_words").alias("n_words"), F.min("keeper").alias("keeper_doc_id")).where(F.col("n_words") >= least)
+    found = found.groupBy("doc_id", "piece").agg(F.max("n_words").alias("n_words"), F.min("first_word").alias("first_word"), F.min("keeper").alias("keeper"))
+    order = Window.partitionBy("doc_id").orderBy("piece")
+    runs = found.withColumn("run", F.col("piece") - F.row_number().over(order)).withColumn("other", F.expr("NOT keeper <=> lag(keeper) OVER (PARTITION BY doc_id ORDER BY piece)").cast("long"))
+    runs = runs.withColumn("part", F.sum("other").over(order)).withColumn("whole", F.sum("n_words").over(Window.partitionBy("doc_id", "run"))).where(F.col("whole") >= least)
+    runs = runs.groupBy("doc_id", "run", "part").agg(F.min("first_word").alias("place"), F.sum("n_words").alias("n_words"), F.first("keeper").alias("keeper_doc_id"))
     return runs.select("doc_id", F.lit("run").alias("kind"), "place", "n_words", "keeper_doc_id", F.lit(None).cast("long").alias("keeper_place"), F.expr("doc_id <=> keeper_doc_id").alias("kept"))
 
 

@@ -353,3 +353,19 @@ def test_passages_inside_lines(spark):
     got = {r["doc_id"] for r in found}
     assert got <= planted and len(got) >= 0.95 * len(planted)
     assert all(40 - 12 <= r["place"] <= 95 for r in found if r["kind"] == "run")
+
+
+def test_growing_versions_keep_each_part_once(spark):
+    """A, AB, AB: the first holder of each part keeps it, and the keeper named holds the text."""
+    a, b = ([f"{x}{i * 7919 % 1009}" for i in range(80)] for x in "ab")
+    texts = {1: a, 5: a + b, 9: a + b}
+    frame = spark.createDataFrame([(i, " ".join(w)) for i, w in texts.items()], "doc_id long, text string")
+    found = [r for r in paragraph_dedup.repeated_runs(frame).collect()]
+    left = {i: list(w) for i, w in texts.items()}
+    for r in found:
+        span = texts[r["doc_id"]][r["place"] : r["place"] + r["n_words"]]
+        assert f" {' '.join(span)} " in f" {' '.join(texts[r['keeper_doc_id']])} "
+        if not r["kept"]:
+            left[r["doc_id"]][r["place"] : r["place"] + r["n_words"]] = [None] * r["n_words"]
+    kept = Counter(w for l in left.values() for w in l if w is not None)
+    assert set(kept) == set(a + b) and {r["doc_id"] for r in found if r["kept"]} == {1, 5}
