@@ -4,10 +4,10 @@ A paragraph is a line of at least MIN_WORDS words, A-Z lowered; shorter lines
 (titles, licence notes) are never compared.  Paragraphs link from a Jaccard
 similarity of 0.8 of their five-word shingles, confirmed on whole sets.  With
 12 bands of 3 rows a pair right at 0.8 is missed with chance 2e-4, equal
-paragraphs never.  Passages that start or end inside a line are found by runs of
-content-defined pieces: a text is cut at words whose hash is the least among
-REACH words on either side, so equal passages are cut alike wherever they stand;
-a run of pieces that occur in other documents too counts from MIN_WORDS words.
+paragraphs never.  Passages that start or end inside a line are found to the word: a run is made of
+windows of MIN_WORDS words that other documents hold too.  A window's last least
+gram of half its words marks it; only windows around a mark that several documents
+share are compared, and none is lost, as equal windows have equal marks.
 Null and empty texts have no paragraph; ties of the kept
 place go to the smallest (doc_id, paragraph); a null id sorts first.
 """
@@ -25,7 +25,6 @@ from .common import documents, settle
 PLAN = near.Plan(bands=12, rows=3, bits=128, num=80, den=100)
 SHINGLE = 5
 MIN_WORDS = 20
-REACH = 6
 
 
 def paragraph_words(batch: pa.RecordBatch, least: int) -> tuple[textscan.Words, np.ndarray, np.ndarray]:
@@ -99,53 +98,107 @@ def repeated_paragraphs(docs: DataFrame, plan: near.Plan = PLAN, size: int = SHI
     return lines.unionByName(repeated_runs(docs, least))
 
 
-def cut_places(words: textscan.Words, reach: int) -> np.ndarray:
-    """Whether each word starts a piece: its hash is the least around it, the first of equal ones, or a text starts."""
-    h, n = words.hashes, len(words.hashes)
-    owner = np.repeat(np.arange(len(words.bounds) - 1), np.diff(words.bounds))
-    least = np.ones(n, bool)
-    for k in range(1, reach + 1):
-        other = owner[k:] != owner[:-k]
-        least[k:] &= (h[k:] < h[:-k]) | other
-        least[:-k] &= (h[:-k] <= h[k:]) | other
-    least[words.bounds[:-1][np.diff(words.bounds) > 0]] = True
-    return least
+def grams(column: pa.Array, least: int) -> tuple[np.ndarray, np.ndarray, np.ndarray, int]:
+    """(hash of the gram at each word, text and place of each word, words of a gram): two grams cover `least` words; 0 where none fits."""
+    words, size = textscan.scan(column), (least + 1) // 2
+    h, n = words.hashes, max(len(words.hashes) - size + 1, 0)
+    text = np.repeat(np.arange(len(words.bounds) - 1), np.diff(words.bounds))
+    made = np.zeros(len(h), np.uint64)
+    if n:
+        made[:n] = textscan.combine(*(h[i : n + i] for i in range(size)))
+    return made, text, np.arange(len(h)) - words.bounds[text], size
 
 
-def pieces(docs: DataFrame, reach: int = REACH) -> DataFrame:
-    """(doc_id, piece, first_word, n_words, cls) of the content-defined pieces of each text; cls is of the words in order."""
+def marks(docs: DataFrame, least: int = MIN_WORDS) -> DataFrame:
+    """(doc_id, place, cls) of the last least gram among those of each window of `least` words: equal windows are marked alike."""
 
     def part(batch):
         for cut in textscan.slices(batch, "text"):
-            words = textscan.scan(cut.column(1))
-            starts = np.flatnonzero(cut_places(words, reach))
-            if not len(starts):
+            made, text, place, size = grams(cut.column(1), least)
+            n = len(made) - least + 1
+            if n < 1:
                 continue
-            sizes = np.diff(np.append(starts, len(words.hashes)))
-            inside = np.arange(len(words.hashes)) - np.repeat(starts, sizes)
-            weight = textscan.finish(inside.astype(np.uint64) + np.uint64(1)) | np.uint64(1)
-            cls = textscan.combine(np.add.reduceat(words.hashes * weight, starts), sizes.astype(np.uint64))
-            text = np.searchsorted(words.bounds, starts, "right") - 1
-            first = starts - words.bounds[text]
-            number = np.arange(len(starts)) - np.searchsorted(starts, words.bounds[text])
-            keep = sizes > reach // 2
-            yield pa.RecordBatch.from_arrays([cut.column(0).take(pa.array(text[keep])), pa.array(number[keep]), pa.array(first[keep]), pa.array(sizes[keep]), pa.array(cls.view(np.int64)[keep])], names=["doc_id", "piece", "first_word", "n_words", "cls"])
-
-    return docs.select("doc_id", "text").mapInArrow(near.as_batches(part), "doc_id long, piece long, first_word long, n_words long, cls long")
-
-
-def repeated_runs(docs: DataFrame, least: int = MIN_WORDS, reach: int = REACH) -> DataFrame:
-    """Runs of pieces of a document that all occur in other documents, parted where the keeper, the first document with a piece, changes."""
-    made = pieces(docs, reach)
-    heads = made.groupBy("cls").agg(F.min("doc_id").alias("keeper"), F.max("doc_id").alias("last_id"))
-    heads = settle(heads.where("NOT keeper <=> last_id").select("cls", "keeper"), "pieces")
-    found = made.join(heads, "cls").select("doc_id", "piece", "first_word", "n_words", "keeper")
-    found = found.groupBy("doc_id", "piece").agg(F.max("n_words").alias("n_words"), F.min("first_word").alias("first_word"), F.min("keeper").alias("keeper"))
-    order = Window.partitionBy("doc_id").orderBy("piece")
-    runs = found.withColumn("run", F.col("piece") - F.row_number().over(order)).withColumn("other", F.expr("NOT keeper <=> lag(keeper) OVER (PARTITION BY doc_id ORDER BY piece)").cast("long"))
-    runs = runs.withColumn("part", F.sum("other").over(order)).withColumn("whole", F.sum("n_words").over(Window.partitionBy("doc_id", "run"))).where(F.col("whole") >= least)
-    runs = runs.groupBy("doc_id", "run", "part").agg(F.min("first_word").alias("place"), F.sum("n_words").alias("n_words"), F.first("keeper").alias("keeper_doc_id"))
-    return runs.select("doc_id", F.lit("run").alias("kind"), "place", "n_words", "keeper_doc_id", F.lit(None).cast("long").alias("keeper_place"), F.expr("doc_id <=> keeper_doc_id").alias("kept"))
+            best, at = made[:n].copy(), np.arange(n)
+            for k in range(1, least - size + 1):
+                lower = made[k : n + k] <= best
+                best[lower] = made[k : n + k][lower]
+                at[lower] = np.flatnonzero(lower) + k
+            at = np.unique(at[text[:n] == text[least - 1 :]])
+            yield pa.RecordBatch.from_arrays([cut.column(0).take(pa.array(text[at])), pa.array(place[at]), pa.array(made[at].view(np.int64))], names=["doc_id", "place", "cls"])
+
+    return docs.select("doc_id", "text").mapInArrow(near.as_batches(part), "doc_id long, place long, cls long")
+
+
+def marked_windows(docs: DataFrame, least: int = MIN_WORDS) -> DataFrame:
+    """(doc_id, place, cls) of the windows of `least` words of docs (doc_id, text, places) that hold the gram of a place."""
+
+    def part(batch):
+        for cut in textscan.slices(batch, "text"):
+            made, text, place, size = grams(cut.column(1), least)
+            n = len(made) - least + 1
+            if n < 1:
+                continue
+            start = np.searchsorted(text, np.arange(cut.num_rows))
+            lists = cut.column(2)
+            at = lists.flatten().to_numpy() + np.repeat(start, lists.value_lengths().to_numpy())
+            near_mark = np.zeros(len(made) + 1, np.int64)
+            np.add.at(near_mark, np.maximum(at[at < len(made)] - (least - size), 0), 1)
+            np.add.at(near_mark, at[at < len(made)] + 1, -1)
+            fit = np.flatnonzero((np.cumsum(near_mark)[:n] > 0) & (text[:n] == text[least - 1 :]))
+            cls = textscan.combine(made[fit], made[fit + least - size])
+            yield pa.RecordBatch.from_arrays([cut.column(0).take(pa.array(text[fit])), pa.array(place[fit]), pa.array(cls.view(np.int64))], names=["doc_id", "place", "cls"])
+
+    return docs.mapInArrow(near.as_batches(part), "doc_id long, place long, cls long")
+
+
+def first_holders(units: DataFrame) -> DataFrame:
+    """(cls, keeper) of the classes that several documents hold; a null id comes first."""
+    held = units.groupBy("cls").agg(F.min("doc_id").alias("low"), F.max("doc_id").alias("high"), F.max(F.col("doc_id").isNull()).alias("none"))
+    held = held.where("low <> high OR (none AND low IS NOT NULL)")
+    return held.select("cls", F.when(~F.col("none"), F.col("low")).alias("keeper"))
+
+
+def word_keepers(runs: DataFrame, least: int) -> DataFrame:
+    """(doc_id, place, n_words, keeper) of the words under runs (start, last, keeper) of windows, each word with its least keeper."""
+    nobody = np.iinfo(np.int64).max
+
+    def part(batch):
+        ids, places, sizes, keepers = [], [], [], []
+        for i, row in zip(batch.column(0).to_pylist(), batch.column(1).to_pylist(), strict=True):
+            first, stop = min(r["start"] for r in row), max(r["last"] for r in row) + least
+            owner = np.full(stop - first, nobody)
+            for r in row:
+                low = np.iinfo(np.int64).min if r["keeper"] is None else r["keeper"]
+                span = owner[r["start"] - first : r["last"] + least - first]
+                np.minimum(span, low, out=span)
+            at = np.flatnonzero(np.append(True, owner[1:] != owner[:-1]))
+            for a, b in zip(at, np.append(at[1:], len(owner)), strict=True):
+                if owner[a] != nobody:
+                    ids.append(i)
+                    places.append(first + int(a))
+                    sizes.append(int(b - a))
+                    keepers.append(None if owner[a] == np.iinfo(np.int64).min else int(owner[a]))
+        yield pa.RecordBatch.from_arrays([pa.array(x, pa.int64()) for x in (ids, places, sizes, keepers)], names=["doc_id", "place", "n_words", "keeper_doc_id"])
+
+    listed = runs.groupBy("doc_id").agg(F.collect_list(F.struct("start", "last", "keeper")).alias("runs"))
+    return listed.mapInArrow(near.as_batches(part), "doc_id long, place long, n_words long, keeper_doc_id long")
+
+
+def repeated_runs(docs: DataFrame, least: int = MIN_WORDS) -> DataFrame:
+    """Passages made of windows of `least` words that other documents hold too, parted where the first document with the words changes."""
+    made = marks(docs, least)
+    shared = made.join(settle(first_holders(made).select("cls"), "marks"), "cls", "left_semi")
+    places = shared.groupBy("doc_id").agg(F.collect_set("place").alias("places")).withColumnRenamed("doc_id", "marked")
+    chosen = docs.join(places, docs["doc_id"].eqNullSafe(places["marked"])).select("doc_id", "text", "places")
+    windows = settle(marked_windows(chosen, least), "windows")
+    found = windows.join(settle(first_holders(windows), "holders"), "cls").select("doc_id", "place", "keeper")
+    found = found.repartition("doc_id").distinct()
+    order = Window.partitionBy("doc_id").orderBy("place", "keeper")
+    new = F.lag("place").over(order).isNull() | (F.col("place") > F.lag("place").over(order) + 1) | ~F.col("keeper").eqNullSafe(F.lag("keeper").over(order))
+    runs = found.withColumn("new", new.cast("long")).withColumn("run", F.sum("new").over(order))
+    runs = runs.groupBy("doc_id", "run").agg(F.min("place").alias("start"), F.max("place").alias("last"), F.first("keeper").alias("keeper"))
+    out = word_keepers(runs, least)
+    return out.select("doc_id", F.lit("run").alias("kind"), "place", "n_words", "keeper_doc_id", F.lit(None).cast("long").alias("keeper_place"), F.expr("doc_id <=> keeper_doc_id").alias("kept"))
 
 
 def op8_paragraph_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:

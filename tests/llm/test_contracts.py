@@ -369,3 +369,33 @@ def test_growing_versions_keep_each_part_once(spark):
             left[r["doc_id"]][r["place"] : r["place"] + r["n_words"]] = [None] * r["n_words"]
     kept = Counter(w for l in left.values() for w in l if w is not None)
     assert set(kept) == set(a + b) and {r["doc_id"] for r in found if r["kept"]} == {1, 5}
+
+
+def test_runs_equal_all_windows(spark):
+    """Passages of 20 to 60 words, one word changed, and texts that repeat within six words: the words found are those of a plain comparison."""
+    import random
+
+    rng = random.Random(2)
+    fresh = lambda n: [f"w{rng.randrange(10**9)}" for _ in range(n)]
+    texts = []
+    for n in (12, 19, 20, 21, 25, 30, 40, 51, 60) * 3:
+        passage = fresh(n)
+        changed = list(passage)
+        changed[n // 2] = "other"
+        texts += [fresh(9) + passage + fresh(7), fresh(30) + changed + fresh(3), fresh(2) + passage]
+    texts += [fresh(5) + "la di da".split() * 9 + fresh(4), fresh(8) + "la di da".split() * 12, ["la"] * 5, "la di da".split() * 3]
+    ids = [None, *range(1, len(texts))]
+    least, low = paragraph_dedup.MIN_WORDS, lambda i: -1 if i is None else i
+    holders = defaultdict(set)
+    for i, w in zip(ids, texts, strict=True):
+        for k in range(len(w) - least + 1):
+            holders[tuple(w[k : k + least])].add(low(i))
+    want = {}
+    for i, w in zip(ids, texts, strict=True):
+        for k in range(len(w) - least + 1):
+            h = holders[tuple(w[k : k + least])]
+            for j in range(k, k + least) if len(h) > 1 else ():
+                want[low(i), j] = min(want.get((low(i), j), 10**9), min(h))
+    frame = spark.createDataFrame([(i, " ".join(w)) for i, w in zip(ids, texts, strict=True)], "doc_id long, text string").repartition(3)
+    got = Counter((low(r["doc_id"]), j, low(r["keeper_doc_id"])) for r in paragraph_dedup.repeated_runs(frame).collect() for j in range(r["place"], r["place"] + r["n_words"]))
+    assert got == Counter((*k, v) for k, v in want.items()) and len(want) > 1000
