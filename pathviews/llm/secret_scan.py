@@ -1,8 +1,8 @@
 """Operator 9: secrets found once per blob, in column expressions only.
 
 Texts are content-addressed by SHA-256.  Only blobs that the ledger does not
-yet hold for this version of the rules are scanned; findings are then joined
-to every row whose text is the blob.  Null texts count as empty; repeated texts
+yet hold for this version of the rules are scanned; these findings and those
+kept of blobs seen before are then joined to every row whose text is the blob.  Null texts count as empty; repeated texts
 are one blob; places are code points, the end exclusive.
 """
 
@@ -91,6 +91,19 @@ def extend_ledger(docs: DataFrame, ledger: DataFrame | None, rules: tuple[Rule,
     return scan_blobs(hinted(fresh, rules), rules).withColumn("rules", F.lit(version(rules))), entries
 
 
+def all_findings(docs: DataFrame, ledger: DataFrame | None, known: DataFrame | None, rules: tuple[Rule, ...] = RULES) -> DataFrame:
+    """Findings of all blobs of docs: those of unseen blobs, scanned now, and the known ones (as extend_ledger gave them) of seen blobs."""
+    fresh, _ = extend_ledger(docs, ledger, rules)
+    if ledger is None:
+        return fresh
+    if known is None:
+        raise ValueError("a ledger needs the findings of its blobs")
+    entered = ledger.where(F.col("rules") == version(rules)).select("blob")
+    here = docs.select(blob_id(text_or_empty()).alias("blob")).join(entered, "blob", "left_semi")
+    seen = known.where(F.col("rules") == version(rules)).join(here, "blob", "left_semi")
+    return fresh.unionByName(seen.select(*fresh.columns).distinct())
+
+
 def findings_by_row(docs: DataFrame, findings: DataFrame, rules: tuple[Rule, ...] = RULES, keep: tuple[str, ...] = ("doc_id",)) -> DataFrame:
     """Rows of docs with the spans of their blob: counts of base kinds, spans, and the spans of base kinds."""
     base = F.array(*(F.lit(r.kind) for r in BASE))
@@ -105,9 +118,9 @@ def findings_by_row(docs: DataFrame, findings: DataFrame, rules: tuple[Rule, ...
     return rows.select(*keep, "blob", *(count(r.kind).alias(f"n_{r.kind}") for r in BASE), listed(basic).alias("base_spans"), listed(F.col("spans")).alias("spans"))
 
 
-def redacted(docs: DataFrame, ledger: DataFrame | None = None, rules: tuple[Rule, ...] = RULES, mark: str = "[secret]") -> DataFrame:
-    """docs with every span found in a text put out of it; spans that overlap are put out as one."""
-    found, _ = extend_ledger(docs, ledger, rules)
+def redacted(docs: DataFrame, ledger: DataFrame | None = None, rules: tuple[Rule, ...] = RULES, mark: str = "[secret]", known: DataFrame | None = None) -> DataFrame:
+    """docs with every span found in a text put out of it; spans that overlap are put out as one. A ledger comes with its known findings."""
+    found = all_findings(docs, ledger, known, rules)
     spans = settle(found.groupBy("blob").agg(F.sort_array(F.collect_list(F.struct("start", "stop"))).alias("spans")), "findings")
     row = F.struct(*docs.columns).alias("row")
     rows = docs.select(row, blob_id(text_or_empty()).alias("blob")).join(spans, "blob", "left")
@@ -122,8 +135,9 @@ def redacted(docs: DataFrame, ledger: DataFrame | None = None, rules: tuple[Rule
     return rows.select(*((clean if c == "text" else F.col(f"row.{c}")).alias(c) for c in docs.columns))
 
 
-def secrets(docs: DataFrame, ledger: DataFrame | None = None, rules: tuple[Rule, ...] = RULES) -> DataFrame:
-    found, _ = extend_ledger(docs, ledger, rules)
+def secrets(docs: DataFrame, ledger: DataFrame | None = None, rules: tuple[Rule, ...] = RULES, known: DataFrame | None = None) -> DataFrame:
+    """Findings of every row of docs; a ledger comes with its known findings."""
+    found = all_findings(docs, ledger, known, rules)
     out = findings_by_row(docs, found, rules)
     return out.select("doc_id", "n_assign", "n_access", "n_hex", F.sha2("base_spans", 256).alias("base_sha256"), "spans")
 
