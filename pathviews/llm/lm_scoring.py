@@ -3,11 +3,13 @@
 A count c of an n-gram is held as its level, 1 + floor(log(c) / log(BASE)):
 the filter holds the n-gram once for each level up to it, and a count is read
 back by probing level after level until one is missing.  Unigrams and bigrams
-are smoothed with a Dirichlet prior.  The filter lies in segments of a megabyte,
-as many as its entries need; slices of the texts send the keys they want to
-the segments and get levels back, so no process holds it whole.  The exact unigram counts give the base
-score: frequent words are looked up in a broadcast table of at most HEAD words,
-rare ones by a join.  Null texts count as empty (one end token); texts are
+are smoothed with a Dirichlet prior; nothing is left out for being rare.  The filter lies in segments,
+as many as the keys need.  Slices of the texts send each distinct key they hold
+to its segment once, with how often they learn from it; one visit of a segment sums the
+counts, fills its part of the filter, probes it and sends levels back, so no process holds the filter whole.
+The segments are kept as a model: further texts are scored with it (score_with), by a broadcast
+of the filter up to BROADCAST_BYTES, and by sending keys to segments beyond.
+The sums of words give the exact base score.  Null texts count as empty (one end token); texts are
 learnt and scored whole; a null id counts as the empty id; repeated rows are
 scored each.  Words are compared by 64-bit hashes.
 """
@@ -18,7 +20,6 @@ import math
 from dataclasses import dataclass
 
 import numpy as np
-import pandas as pd
 import pyarrow as pa
 from pyspark import TaskContext
 from pyspark.sql import DataFrame, SparkSession
@@ -28,15 +29,13 @@ from . import textscan
 from .common import documents, settle
 from .near import as_batches
 
-HEAD = 1 << 19
 BASE = 1.5
-SEGMENT_BITS = 1 << 23
 BITS_PER_ENTRY = 14
 PROBES = 4
 PRIOR = 50.0
-LEAST_BIGRAM = 2
+SEGMENT_KEYS = 1 << 20  # keys sent to a segment by all slices
+BROADCAST_BYTES = 64 << 20
 END = np.uint64(0x1D8AF066E31D2C4F)
-ANY = np.uint64(0x5851F42D4C957F2D)  # stands for all words behind a context
 
 
 def tokens(batch: pa.RecordBatch) -> tuple[np.ndarray, np.ndarray]:
@@ -52,25 +51,36 @@ def levels(counts: np.ndarray) -> np.ndarray:
     return 1 + np.floor(np.log(np.maximum(counts, 1)) / math.log(BASE) + 1e-9).astype(np.int64)
 
 
-def spots(keys: np.ndarray, level: np.ndarray | int, segments: int) -> list[np.ndarray]:
-    """Bit numbers of (key, level); all lie in one segment."""
-    segment = segment_of(keys, segments) * SEGMENT_BITS
+def spots(keys: np.ndarray, level: np.ndarray | int, size: int) -> list[np.ndarray]:
+    """Bit numbers of (key, level) in a segment of `size` bits, a power of two."""
     h = textscan.finish(keys + np.asarray(level).astype(np.uint64) * np.uint64(0x8CB92BA72F3D8DD7))
-    a, b = h & np.uint64(SEGMENT_BITS - 1), (h >> np.uint64(32)) | np.uint64(1)
-    return [segment + ((a + np.uint64(i) * b) & np.uint64(SEGMENT_BITS - 1)).astype(np.int64) for i in range(PROBES)]
+    a, b = h, (h >> np.uint64(32)) | np.uint64(1)
+    return [((a + np.uint64(i) * b) & np.uint64(size - 1)).astype(np.int64) for i in range(PROBES)]
 
 
 def segment_of(keys: np.ndarray, segments: int) -> np.ndarray:
-    return ((keys >> np.uint64(40)) % np.uint64(segments)).astype(np.int64)
+    return ((keys >> np.uint64(24)) % np.uint64(segments)).astype(np.int64)
+
+
+def filled(keys: np.ndarray, counts: np.ndarray) -> np.ndarray:
+    """Bits of a segment that holds the counted keys."""
+    level = levels(counts)
+    size = 1 << max(10, math.ceil(math.log2(max(1, int(level.sum()) * BITS_PER_ENTRY))))
+    flags = np.zeros(size, np.uint8)
+    for step in range(1, int(level.max(initial=0)) + 1):
+        keys, level = keys[level >= step], level[level >= step]
+        for s in spots(keys, step, size):
+            flags[s] = 1
+    return np.packbits(flags, bitorder="little")
 
 
 def levels_found(bits: np.ndarray, keys: np.ndarray) -> np.ndarray:
     """The highest level in a row of each key of one segment's bits, 0 if none."""
     found = np.zeros(len(keys), np.uint8)
-    live, level = np.arange(len(keys)), 1
+    live, level = np.arange(len(keys) if len(bits) else 0), 1
     while len(live):
         hit = np.ones(len(live), bool)
-        for s in spots(keys[live], level, 1):
+        for s in spots(keys[live], level, len(bits) * 8):
             hit &= (bits[s >> 3] >> (s & 7)) & 1 == 1
         live = live[hit]
         found[live] = level
@@ -84,6 +94,16 @@ def level_counts(found: np.ndarray) -> np.ndarray:
     return np.where(found == 0, 0.0, np.where(found == 1, 1.0, (np.ceil(low - 1e-9) + np.maximum(np.ceil(low * BASE - 1e-9) - 1, np.ceil(low - 1e-9))) / 2))
 
 
+def narrow(values: np.ndarray, most: int) -> bytes:
+    """Numbers up to `most` as bytes of the least width."""
+    return values.astype(np.uint8 if most < 1 << 8 else np.uint16 if most < 1 << 16 else np.uint32 if most < 1 << 32 else np.uint64).tobytes()
+
+
+def widened(data: bytes, count: int) -> np.ndarray:
+    """The `count` numbers that narrow() packed."""
+    return np.frombuffer(data, f"u{len(data) // max(count, 1) or 1}").astype(np.int64)
+
+
 @dataclass
 class Slice:
     """Texts of one slice as numbers of its distinct words, and its distinct bigrams as numbers of their two words."""
@@ -101,20 +121,25 @@ class Slice:
         pairs, self.pair_at = np.unique(before * len(self.words) + self.at, return_inverse=True)
         self.before, self.word = np.divmod(pairs, len(self.words))
 
-    def pairs(self) -> np.ndarray:
-        return textscan.combine(self.words[self.before], self.words[self.word])
-
     def learnt(self, at: np.ndarray, size: int) -> np.ndarray:
         """How often each number occurs in the texts learnt from."""
         return np.bincount(at[np.repeat(self.learn, np.diff(self.bounds))], minlength=size)
 
-    def wanted(self) -> np.ndarray:
-        """Keys whose counts the scores need: words, contexts, bigrams."""
-        return np.concatenate([self.words, totals_key(self.words), self.pairs()])
+    def keys(self) -> np.ndarray:
+        """Keys whose counts the scores need: words, then bigrams."""
+        return np.concatenate([self.words, textscan.combine(self.words[self.before], self.words[self.word])])
+
+    def counts(self) -> np.ndarray:
+        return np.concatenate([self.learnt(self.at, len(self.words)), self.learnt(self.pair_at, len(self.word))])
+
+    def by_segment(self, segments: int) -> tuple[np.ndarray, np.ndarray]:
+        """(segment of each key, the keys' numbers in the order of their segments)."""
+        segment = segment_of(self.keys(), segments)
+        return segment, np.argsort(segment, kind="stable")
 
 
 def sliced(docs: DataFrame) -> DataFrame:
-    """Rows (slice, doc_id, held_out, bounds, words, at), one per slice of docs (doc_id, text, held_out)."""
+    """Rows (slice, keys, doc_id, held_out, bounds, words, at), one per slice of docs (doc_id, text, held_out); keys is their number."""
 
     def part(batches):
         number = TaskContext.get().partitionId() << 32
@@ -124,175 +149,155 @@ def sliced(docs: DataFrame) -> DataFrame:
                 words, at = np.unique(h, return_inverse=True)
                 one = pa.array([0, cut.num_rows], pa.int32())
                 lists = [pa.ListArray.from_arrays(one, cut.column(i)) for i in (0, 2)]
-                packed = [pa.array([x.tobytes()], pa.binary()) for x in (bounds.astype(np.int64), words, at.astype(np.int32))]
-                yield pa.RecordBatch.from_arrays([pa.array([number]), *lists, *packed], names=["slice", "doc_id", "held_out", "bounds", "words", "at"])
+                many = len(words) + len(Slice(words, at, bounds, np.zeros(cut.num_rows, bool)).word)
+                packed = [pa.array([x], pa.binary()) for x in (bounds.astype(np.int64).tobytes(), words.tobytes(), narrow(at, len(words)))]
+                yield pa.RecordBatch.from_arrays([pa.array([number]), pa.array([many]), *lists, *packed], names=["slice", "keys", "doc_id", "held_out", "bounds", "words", "at"])
                 number += 1
 
     kind = docs.schema["doc_id"].dataType.simpleString()
-    return docs.select("doc_id", "text", "held_out").mapInArrow(part, f"slice long, doc_id array<{kind}>, held_out array<boolean>, bounds binary, words binary, at binary")
+    return docs.select("doc_id", "text", "held_out").mapInArrow(part, f"slice long, keys long, doc_id array<{kind}>, held_out array<boolean>, bounds binary, words binary, at binary")
 
 
 def unpacked(row: dict) -> Slice:
-    bounds, words, at = (np.frombuffer(row[n], t) for n, t in (("bounds", np.int64), ("words", np.uint64), ("at", np.int32)))
-    return Slice(words, at.astype(np.int64), bounds, ~np.array(row["held_out"], bool))
+    bounds, words = np.frombuffer(row["bounds"], np.int64), np.frombuffer(row["words"], np.uint64)
+    return Slice(words, widened(row["at"], int(bounds[-1])), bounds, ~np.array(row["held_out"], bool))
 
 
-def each_slice(batch: pa.RecordBatch):
-    """(row, slice) of each row of a batch of slices."""
-    for i in range(batch.num_rows):
-        row = batch.slice(i, 1).to_pylist()[0]
-        yield row, unpacked(row)
-
-
-def counted(slices: DataFrame, gram) -> DataFrame:
-    """(context, key, n) of the (contexts, keys, counts) that `gram` makes of each slice, summed over all slices."""
+def asked(slices: DataFrame, segments: int) -> DataFrame:
+    """(slice, segment, words, keys, counts): the keys of each slice that lie in a segment, the first `words` of them words."""
 
     def part(batch):
-        for _, cut in each_slice(batch):
-            context, keys, n = gram(cut)
-            some = n > 0
-            yield pa.RecordBatch.from_arrays([pa.array(context[some].view(np.int64)), pa.array(keys[some].view(np.int64)), pa.array(n[some])], names=["context", "key", "n"])
+        for i in range(batch.num_rows):
+            row = batch.slice(i, 1).to_pylist()[0]
+            cut = unpacked(row)
+            segment, order = cut.by_segment(segments)
+            keys, counts = cut.keys()[order], cut.counts()[order]
+            some, first = np.unique(segment[order], return_index=True)
+            words = np.add.reduceat((order < len(cut.words)).astype(np.int32), first)  # words come first in each segment, as the sort is stable
+            split = lambda x: np.split(x, first[1:])
+            packed = [k.tobytes() for k in split(keys)], [narrow(n, int(n.max())) for n in split(counts)]
+            columns = [pa.array([row["slice"]] * len(some), pa.int64()), pa.array(some.astype(np.int32)), pa.array(words.astype(np.int32)), *(pa.array(p, pa.binary()) for p in packed)]
+            yield pa.RecordBatch.from_arrays(columns, names=["slice", "segment", "words", "keys", "counts"])
 
-    needed = slices.select("held_out", "bounds", "words", "at")
-    return needed.mapInArrow(as_batches(part), "context long, key long, n long").groupBy("context", "key").agg(F.sum("n").alias("n"))
+    needed = slices.select("slice", "held_out", "bounds", "words", "at")
+    return needed.mapInArrow(as_batches(part), "slice long, segment int, words int, keys binary, counts binary")
 
 
-def count_words(cut: Slice) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
-    return np.zeros_like(cut.words), cut.words, cut.learnt(cut.at, len(cut.words))
+ANSWER = "slice long, segment int, levels binary, exact binary, bits binary, total long, kinds long"
 
 
-def count_pairs(cut: Slice) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
-    return totals_key(cut.words)[cut.before], cut.pairs(), cut.learnt(cut.pair_at, len(cut.word))
+def _answers(table: pa.Table, bits: np.ndarray, keys: list[np.ndarray], exact: list[bytes] | None) -> list[pa.Array]:
+    found = np.split(levels_found(bits, np.concatenate(keys)), np.cumsum([len(k) for k in keys])[:-1]) if keys else []
+    none = pa.nulls(len(keys))
+    return [table["slice"].combine_chunks(), table["segment"].combine_chunks(), pa.array([f.tobytes() for f in found], pa.binary()), none.cast(pa.binary()) if exact is None else pa.array(exact, pa.binary()), none.cast(pa.binary()), none.cast(pa.int64()), none.cast(pa.int64())]
 
 
-def totals_key(context: np.ndarray) -> np.ndarray:
-    return textscan.combine(context, np.full(len(context), ANY, np.uint64))
+def _key_lists(table: pa.Table) -> list[np.ndarray]:
+    return [np.frombuffer(k.as_py(), np.uint64) for k in table["keys"]]
 
 
-def look_up(keys: np.ndarray, table: np.ndarray, values: np.ndarray) -> np.ndarray:
-    """Values of the keys in an ascending table, 0 for keys not in it."""
-    if not len(table):
-        return np.zeros(len(keys), np.int64)
-    at = np.minimum(np.searchsorted(table, keys), len(table) - 1)
-    return np.where(table[at] == keys, values[at], 0)
+def visit(table: pa.Table) -> pa.Table:
+    """Learn the keys sent to a segment and answer them; the row without a slice holds the segment's filter and its words' total and number."""
+    names = [f.split()[0] for f in ANSWER.split(", ")]
+    lists = _key_lists(table)
+    keys, at = np.unique(np.concatenate(lists), return_inverse=True)
+    counts = np.concatenate([widened(n.as_py(), len(k)) for n, k in zip(table["counts"], lists, strict=True)])
+    sums = np.bincount(at, counts, len(keys)).astype(np.int64)
+    bits = filled(keys[sums > 0], sums[sums > 0])
+    ends = np.cumsum([len(k) for k in lists])
+    first, words = ends - [len(k) for k in lists], table["words"].to_numpy()
+    each = [at[a : a + w] for a, w in zip(first, words, strict=True)]  # numbers of the words of each row
+    exact = [sums[e].tobytes() for e in each]
+    known = np.unique(np.concatenate(each))
+    known = known[sums[known] > 0]
+    model = [pa.array([None], pa.int64()), table["segment"].slice(0, 1).combine_chunks(), pa.array([None], pa.binary()), pa.array([None], pa.binary()), pa.array([bits.tobytes()], pa.binary()), pa.array([int(sums[known].sum())]), pa.array([len(known)])]
+    return pa.concat_tables([pa.table(_answers(table, bits, lists, exact), names=names), pa.table(model, names=names)])
 
 
-def build_filter(grams: DataFrame) -> tuple[DataFrame, int]:
-    """(segment, bits) of a log-frequency filter over all of (key, n), and its number of segments, which grows with them."""
-    entries = 1 + F.floor(F.log("n") / math.log(BASE) + 1e-9)
-    entered = grams.agg(F.coalesce(F.sum(entries), F.lit(0))).first()[0]
-    segments = max(1, math.ceil(entered * BITS_PER_ENTRY / SEGMENT_BITS))
+def scored(slices: DataFrame, answers: DataFrame, segments: int, total: int, kinds: int) -> DataFrame:
+    """(doc_id, held_out, n_tokens, n_known, base_score, score) of the texts of all slices; base figures are null where answers have no exact counts."""
+    space = float(total + kinds + 1)
 
-    def fill(part: pd.DataFrame) -> pd.DataFrame:
-        keys, n = part["key"].to_numpy().view(np.uint64), levels(part["n"].to_numpy())
-        flags = np.zeros(SEGMENT_BITS, np.uint8)
-        for step in range(1, int(n.max()) + 1):
-            for s in spots(keys[n >= step], step, 1):
-                flags[s] = 1
-        return pd.DataFrame({"segment": part["segment"].iloc[:1], "bits": [np.packbits(flags, bitorder="little").tobytes()]})
+    def score(left: pa.Table, right: pa.Table) -> pa.Table:
+        row = left.to_pylist()[0]
+        cut = unpacked(row)
+        _, order = cut.by_segment(segments)
+        right = right.sort_by("segment")
+        count = np.empty(len(order))
+        count[order] = level_counts(np.frombuffer(b"".join(right["levels"].to_pylist()), np.uint8))
+        single, double = count[: len(cut.words)], count[len(cut.words) :]
+        p1 = (single[cut.word] + 1) / space
+        context = np.maximum(single[cut.before], double)  # each word learnt is the context of one token
+        of_pair = np.log10(np.minimum(1.0, (double + PRIOR * p1) / (context + PRIOR)))
+        add = lambda x: np.add.reduceat(x, cut.bounds[:-1])  # noqa: E731  each text has a token
+        ids, held = (left[c].combine_chunks().flatten() for c in ("doc_id", "held_out"))
+        none = pa.nulls(len(row["doc_id"]))
+        known, base = none.cast(pa.int64()), none.cast(pa.float64())
+        if right["exact"].null_count == 0:
+            exact = np.empty(len(cut.words), np.int64)
+            exact[order[order < len(cut.words)]] = np.frombuffer(b"".join(right["exact"].to_pylist()), np.int64)
+            known, base = pa.array(add((exact > 0)[cut.at].astype(np.int64))), pa.array(add(np.log10((exact + 1) / space)[cut.at]))
+        return pa.table([ids, held, pa.array(np.diff(cut.bounds)), known, base, pa.array(add(of_pair[cut.pair_at]))], names=["doc_id", "held_out", "n_tokens", "n_known", "base_score", "score"])
 
-    segment = F.pmod(F.shiftrightunsigned("key", 40), F.lit(segments)).cast("int")
-    made = grams.select("key", "n", segment.alias("segment")).groupBy("segment").applyInPandas(fill, "segment int, bits binary")
-    return settle(made, "filter"), segments
+    kind = slices.schema["doc_id"].dataType.elementType.simpleString()
+    both = slices.drop("keys").groupBy("slice").cogroup(answers.where("slice IS NOT NULL").groupBy("slice"))
+    return both.applyInArrow(score, f"doc_id {kind}, held_out boolean, n_tokens long, n_known long, base_score double, score double")
 
 
-def probed(slices: DataFrame, bits: DataFrame, segments: int) -> DataFrame:
-    """(slice, segment, levels) of the keys each slice wants: they go to their segment, and one byte for each comes back."""
+@dataclass
+class Model:
+    """Segments of the filter (segment, bits), their number, and the training tokens and their distinct number."""
 
-    def ask(batch):
-        for row, cut in each_slice(batch):
-            keys = cut.wanted()
-            segment = segment_of(keys, segments)
-            order = np.argsort(segment, kind="stable")
-            some, first = np.unique(segment[order], return_index=True)
-            keys = [k.tobytes() for k in np.split(keys[order], first[1:])]
-            yield pa.RecordBatch.from_arrays([pa.array([row["slice"]] * len(some), pa.int64()), pa.array(some.astype(np.int32)), pa.array(keys, pa.binary())], names=["slice", "segment", "keys"])
+    bits: DataFrame
+    segments: int
+    total: int
+    kinds: int
 
-    def answer(asked: pa.Table, held: pa.Table) -> pa.Table:
-        lists = [np.frombuffer(k.as_py(), np.uint64) for k in asked["keys"]]
-        if lists and held.num_rows:
-            found = levels_found(np.frombuffer(held["bits"][0].as_py(), np.uint8), np.concatenate(lists))
-        else:
-            found = np.zeros(sum(map(len, lists)), np.uint8)
-        parts = np.split(found, np.cumsum([len(x) for x in lists])[:-1]) if lists else []
-        return pa.table([asked["slice"], asked["segment"], pa.array([p.tobytes() for p in parts], pa.binary())], names=["slice", "segment", "levels"])
 
-    asked = slices.mapInArrow(as_batches(ask), "slice long, segment int, keys binary")
-    return asked.groupBy("segment").cogroup(bits.groupBy("segment")).applyInArrow(answer, "slice long, segment int, levels binary")
+def learnt(docs: DataFrame, held_out) -> tuple[Model, DataFrame, DataFrame]:
+    """The model of the rows of docs (doc_id, text) that are not held out; the slices of all rows and the answers to their keys."""
+    slices = settle(sliced(docs.select("doc_id", "text", held_out.alias("held_out"))), "slices")
+    keys = slices.agg(F.sum("keys")).first()[0] or 0
+    segments = math.ceil(max(keys, 1) / SEGMENT_KEYS)
+    answers = settle(asked(slices, segments).groupBy("segment").applyInArrow(visit, ANSWER), "answers")
+    bits = answers.where("slice IS NULL").select("segment", "bits", "total", "kinds")
+    total, kinds = bits.agg(F.coalesce(F.sum("total"), F.lit(0)), F.coalesce(F.sum("kinds"), F.lit(0))).first()
+    return Model(bits.select("segment", "bits"), segments, total, kinds), slices, answers
 
 
 def scores(docs: DataFrame, held_out=None) -> DataFrame:
     """Base and model scores of every row of docs (doc_id, text), learnt from the rows that are not held out."""
-    spark = docs.sparkSession
     if held_out is None:
         held_out = F.crc32(F.coalesce(F.col("doc_id").cast("string"), F.lit(""))) % 7 == 2
-    slices = settle(sliced(docs.select("doc_id", "text", held_out.alias("held_out"))), "slices")
-    words = settle(counted(slices, count_words).select("key", "n"), "words")
-    total, kinds = words.agg(F.coalesce(F.sum("n"), F.lit(0)), F.count("*")).first()
-    steps = sorted(((r[0], r[1]) for r in words.groupBy(F.floor(F.log(2.0, "n") + 1e-9).cast("int")).count().collect()), reverse=True)  # at most 64 rows
-    held, least = 0, 1 << 62
-    for step, n in steps:
-        if held + n > HEAD:
-            break
-        held, least = held + n, 1 << step
-    frequent = words.where(F.col("n") >= least).toArrow()  # at most HEAD rows
-    keys = frequent["key"].to_numpy().view(np.uint64)
-    order = np.argsort(keys)
-    head = spark.sparkContext.broadcast((keys[order], frequent["n"].to_numpy()[order]))
-
-    bigrams = settle(counted(slices, count_pairs).where(F.col("n") >= LEAST_BIGRAM), "bigrams")
-    totals = bigrams.groupBy("context").agg(F.sum("n").alias("n"))
-    bits, segments = build_filter(words.union(bigrams.select("key", "n")).union(totals))
-    space = float(total + kinds + 1)
-
-    def score(left: pa.Table, right: pa.Table) -> pa.Table:
-        table, n = head.value
-        row = left.to_pylist()[0]
-        cut = unpacked(row)
-        keys = cut.wanted()
-        back = right.sort_by("segment")["levels"].to_pylist()
-        count = np.empty(len(keys))
-        count[np.argsort(segment_of(keys, segments), kind="stable")] = level_counts(np.frombuffer(b"".join(back), np.uint8))
-        single, context, double = np.split(count, [len(cut.words), 2 * len(cut.words)])
-        p1 = (single[cut.word] + 1) / space
-        context = np.maximum(context[cut.before], double)
-        of_pair = np.log10(np.minimum(1.0, (double + PRIOR * p1) / (context + PRIOR)))
-        rows = len(row["doc_id"])
-        owner = np.repeat(np.arange(rows), np.diff(cut.bounds))
-        exact = look_up(cut.words, table, n)[cut.at]
-        add = lambda x: np.add.reduceat(x, cut.bounds[:-1])  # noqa: E731  each text has a token
-        base = add(np.where(exact > 0, np.log10((exact + 1) / space), 0.0))
-        rare = exact == 0
-        h = cut.words[cut.at[rare]]
-        far, far_bounds = textscan.distinct_within(h, np.searchsorted(owner[rare], np.arange(rows + 1)))
-        far_n = _multiplicity(h, owner[rare], rows)
-        ids, held = (left[c].combine_chunks().flatten() for c in ("doc_id", "held_out"))
-        return pa.table(
-            [ids, held, pa.array(np.diff(cut.bounds)), pa.array(add((exact > 0).astype(np.int64))), pa.array(base), pa.array(add(of_pair[cut.pair_at])), textscan.long_lists(far, far_bounds), textscan.long_lists(far_n, far_bounds)],
-            names=["doc_id", "held_out", "n_tokens", "head_known", "head_base", "score", "rare", "rare_n"],
-        )
-
-    kind = docs.schema["doc_id"].dataType.simpleString()
-    both = slices.groupBy("slice").cogroup(probed(slices, bits, segments).groupBy("slice"))
-    made = both.applyInArrow(score, f"doc_id {kind}, held_out boolean, n_tokens long, head_known long, head_base double, score double, rare array<long>, rare_n array<long>")
-    made = settle(made.withColumn("row", F.monotonically_increasing_id()), "scored")
-    rare = made.select("row", F.explode(F.arrays_zip("rare", "rare_n")).alias("r")).select("row", F.col("r.rare").alias("key"), F.col("r.rare_n").alias("m"))
-    few = words.where(F.col("n") < least).select("key", "n")
-    found = rare.join(few, "key", "left")
-    c = F.coalesce("n", F.lit(0))
-    sums = found.groupBy("row").agg(F.sum(F.when(c > 0, F.col("m")).otherwise(0)).alias("known"), F.sum(F.col("m") * F.log10((c + 1) / F.lit(space))).alias("base"))
-    out = made.drop("rare", "rare_n").join(sums, "row", "left")
-    return out.select("doc_id", "held_out", "n_tokens", (F.col("head_known") + F.coalesce("known", F.lit(0))).alias("n_known"), F.lit(total).cast("long").alias("train_tokens"), (F.col("head_base") + F.coalesce("base", F.lit(0.0))).alias("base_score"), "score")
-
-
-def _multiplicity(values: np.ndarray, owner: np.ndarray, texts: int) -> np.ndarray:
-    """How often each distinct value of each text occurs, in the order of distinct_within."""
-    order = np.lexsort((values, owner))
-    v, o = values[order], owner[order]
-    if not len(v):
-        return np.zeros(0, np.int64)
-    first = np.concatenate([[True], (v[1:] != v[:-1]) | (o[1:] != o[:-1])])
-    return np.diff(np.append(np.flatnonzero(first), len(v)))
+    model, slices, answers = learnt(docs, held_out)
+    out = scored(slices, answers, model.segments, model.total, model.kinds)
+    return out.select("doc_id", "held_out", "n_tokens", "n_known", F.lit(model.total).cast("long").alias("train_tokens"), "base_score", "score")
+
+
+def score_with(model: Model, docs: DataFrame, broadcast_bytes: int = BROADCAST_BYTES) -> DataFrame:
+    """(doc_id, n_tokens, score) of further texts (doc_id, text) under a model."""
+    slices = settle(sliced(docs.select("doc_id", "text", F.lit(True).alias("held_out"))), "slices")
+    wanted = asked(slices, model.segments)
+    names = [f.split()[0] for f in ANSWER.split(", ")]
+    held = model.bits.agg(F.coalesce(F.sum(F.octet_length("bits")), F.lit(0))).first()[0]
+    if held <= broadcast_bytes:
+        bits = docs.sparkSession.sparkContext.broadcast({r["segment"]: bytes(r["bits"]) for r in model.bits.collect()})  # its size is checked above
+
+        def probe(batch):
+            for i in range(batch.num_rows):
+                table = pa.Table.from_batches([batch.slice(i, 1)])
+                part = np.frombuffer(bits.value.get(table["segment"][0].as_py(), b""), np.uint8)
+                yield from pa.table(_answers(table, part, _key_lists(table), None), names=names).to_batches()
+
+        answers = wanted.mapInArrow(as_batches(probe), ANSWER)
+    else:
+
+        def answer(table: pa.Table, held: pa.Table) -> pa.Table:
+            part = np.frombuffer(held["bits"][0].as_py(), np.uint8) if held.num_rows else np.zeros(0, np.uint8)
+            return pa.table(_answers(table, part, _key_lists(table), None), names=names)
+
+        answers = wanted.groupBy("segment").cogroup(model.bits.groupBy("segment")).applyInArrow(answer, ANSWER)
+    return scored(slices, answers, model.segments, model.total, model.kinds).select("doc_id", "n_tokens", "score")
 
 
 def op4_lm_scores(spark: SparkSession, sf_dir: str) -> DataFrame:

@@ -91,32 +91,17 @@ def test_lm_scores(docs, rows):
     assert total > base  # the model beats the base on held-out texts
 
 
-def test_lm_rare_words_by_join(docs, monkeypatch):
-    full = gathered(lm_scoring.scores(docs), "doc_id", "n_tokens", "n_known")
-    monkeypatch.setattr(lm_scoring, "HEAD", 20)
-    frame = lm_scoring.scores(docs)
-    assert gathered(frame, "doc_id", "n_tokens", "n_known") == full
-
-
-def test_lm_score_does_not_depend_on_head(docs, monkeypatch):
-    full = sorted((str(r["doc_id"]), r["n_tokens"], r["score"]) for r in lm_scoring.scores(docs).collect())
-    monkeypatch.setattr(lm_scoring, "HEAD", 20)
-    few = sorted((str(r["doc_id"]), r["n_tokens"], r["score"]) for r in lm_scoring.scores(docs).collect())
-    assert [x[:2] for x in few] == [x[:2] for x in full] and [x[2] for x in few] == pytest.approx([x[2] for x in full], rel=1e-9)
-
-
-def test_lm_score_equals_plain_model(docs, rows, monkeypatch):
+@pytest.mark.parametrize("per_entry", [14, 1 << 12])
+def test_lm_score_equals_plain_model(docs, rows, monkeypatch, per_entry):
     """With a filter too sparse for false hits, in many segments, scores equal those of a plain model that holds all n-grams."""
-    monkeypatch.setattr(lm_scoring, "BITS_PER_ENTRY", 1 << 12)
-    monkeypatch.setattr(lm_scoring, "HEAD", 20)
+    monkeypatch.setattr(lm_scoring, "BITS_PER_ENTRY", per_entry)
+    monkeypatch.setattr(lm_scoring, "SEGMENT_KEYS", 5000)
     texts = [(i, ["", *(w.translate(LOWER) for w in words(t)), ""]) for i, t, *_ in rows]
-    single, double, context = Counter(), Counter(), Counter()
+    single, double = Counter(), Counter()
     for i, w in texts:
         if zlib.crc32(str(i).encode() if i is not None else b"") % 7 != 2:
             single.update(w[1:])
             double.update(zip(w[:-1], w[1:], strict=True))
-    for (a, _), n in double.items():
-        context[a] += n if n > 1 else 0
     space = sum(single.values()) + len(single) + 1
 
     def held(n):
@@ -126,13 +111,29 @@ def test_lm_score_equals_plain_model(docs, rows, monkeypatch):
         first = math.ceil(low - 1e-9)
         return (first + max(math.ceil(low * lm_scoring.BASE - 1e-9) - 1, first)) / 2
 
-    def score(a, b):
-        n = held(double[a, b]) if double[a, b] > 1 else 0
-        return math.log10(min(1, (n + lm_scoring.PRIOR * (held(single[b]) + 1) / space) / (max(held(context[a]), n) + lm_scoring.PRIOR)))
+    def score(a, b, held=held):
+        n = held(double[a, b])
+        return math.log10(min(1, (n + lm_scoring.PRIOR * (held(single[b]) + 1) / space) / (max(held(single[a]), n) + lm_scoring.PRIOR)))
+
+    def exact(a, b):
+        return score(a, b, lambda n: n)
 
-    want = sorted((str(i), len(w) - 1, sum(map(score, w[:-1], w[1:]))) for i, w in texts)
     got = sorted((str(r["doc_id"]), r["n_tokens"], r["score"]) for r in lm_scoring.scores(docs).collect())
-    assert [x[:2] for x in got] == [x[:2] for x in want] and [x[2] for x in got] == pytest.approx([x[2] for x in want], rel=1e-6)
+    for fit, near in ((score, 1e-6 if per_entry > 14 else 0.05), (exact, 0.08)):
+        want = sorted((str(i), len(w) - 1, sum(map(fit, w[:-1], w[1:]))) for i, w in texts)
+        assert [x[:2] for x in got] == [x[:2] for x in want] and [x[2] for x in got] == pytest.approx([x[2] for x in want], rel=near)
+
+
+def test_lm_model_scores_further_texts(docs, monkeypatch):
+    """A kept model gives the same scores by broadcast and by sending keys to segments as in the run that made it."""
+    from pyspark.sql import functions as F
+
+    monkeypatch.setattr(lm_scoring, "SEGMENT_KEYS", 5000)
+    want = gathered(lm_scoring.scores(docs).withColumn("score", F.round("score", 6)), "doc_id", "n_tokens", "score")
+    model, _, _ = lm_scoring.learnt(docs, F.crc32(F.coalesce(F.col("doc_id").cast("string"), F.lit(""))) % 7 == 2)
+    assert model.segments > 5
+    for most in (lm_scoring.BROADCAST_BYTES, 0):
+        assert gathered(lm_scoring.score_with(model, docs, most).withColumn("score", F.round("score", 6)), "doc_id", "n_tokens", "score") == want
 
 
 def test_bloom_levels():
