@@ -36,6 +36,7 @@ PRIOR = 50.0
 SEGMENT_KEYS = 1 << 20  # keys sent to a segment by all slices
 BROADCAST_BYTES = 64 << 20
 END = np.uint64(0x1D8AF066E31D2C4F)
+SHORT = np.uint64((1 << 40) - 1)  # bits of a key that the filter tells apart within a segment; bigrams are sent with these only
 
 
 def tokens(batch: pa.RecordBatch) -> tuple[np.ndarray, np.ndarray]:
@@ -53,13 +54,13 @@ def levels(counts: np.ndarray) -> np.ndarray:
 
 def spots(keys: np.ndarray, level: np.ndarray | int, size: int) -> list[np.ndarray]:
     """Bit numbers of (key, level) in a segment of `size` bits, a power of two."""
-    h = textscan.finish(keys + np.asarray(level).astype(np.uint64) * np.uint64(0x8CB92BA72F3D8DD7))
+    h = textscan.finish((keys & SHORT) + np.asarray(level).astype(np.uint64) * np.uint64(0x8CB92BA72F3D8DD7))
     a, b = h, (h >> np.uint64(32)) | np.uint64(1)
     return [((a + np.uint64(i) * b) & np.uint64(size - 1)).astype(np.int64) for i in range(PROBES)]
 
 
 def segment_of(keys: np.ndarray, segments: int) -> np.ndarray:
-    return ((keys >> np.uint64(24)) % np.uint64(segments)).astype(np.int64)
+    return (textscan.finish(keys) % np.uint64(segments)).astype(np.int64)
 
 
 def filled(keys: np.ndarray, counts: np.ndarray) -> np.ndarray:
@@ -99,6 +100,18 @@ def narrow(values: np.ndarray, most: int) -> bytes:
     return values.astype(np.uint8 if most < 1 << 8 else np.uint16 if most < 1 << 16 else np.uint32 if most < 1 << 32 else np.uint64).tobytes()
 
 
+def short(keys: np.ndarray) -> np.ndarray:
+    """The five bytes of each key that SHORT keeps."""
+    return np.ascontiguousarray(keys.astype("<u8")).view(np.uint8).reshape(-1, 8)[:, :5]
+
+
+def lengthened(data: bytes) -> np.ndarray:
+    """The keys that short() packed."""
+    out = np.zeros((len(data) // 5, 8), np.uint8)
+    out[:, :5] = np.frombuffer(data, np.uint8).reshape(-1, 5)
+    return out.reshape(-1).view("<u8").astype(np.uint64)
+
+
 def widened(data: bytes, count: int) -> np.ndarray:
     """The `count` numbers that narrow() packed."""
     return np.frombuffer(data, f"u{len(data) // max(count, 1) or 1}").astype(np.int64)
@@ -164,54 +177,60 @@ def unpacked(row: dict) -> Slice:
 
 
 def asked(slices: DataFrame, segments: int) -> DataFrame:
-    """(slice, segment, words, keys, counts): the keys of each slice that lie in a segment, the first `words` of them words."""
+    """(slice, segment, words, pairs, counts): the keys of each slice that lie in a segment, and how often they are learnt from."""
 
     def part(batch):
         for i in range(batch.num_rows):
             row = batch.slice(i, 1).to_pylist()[0]
             cut = unpacked(row)
             segment, order = cut.by_segment(segments)
-            keys, counts = cut.keys()[order], cut.counts()[order]
+            keys, counts, is_word = cut.keys()[order], cut.counts()[order], order < len(cut.words)  # words come first in each segment, as the sort is stable
             some, first = np.unique(segment[order], return_index=True)
-            words = np.add.reduceat((order < len(cut.words)).astype(np.int32), first)  # words come first in each segment, as the sort is stable
-            split = lambda x: np.split(x, first[1:])
-            packed = [k.tobytes() for k in split(keys)], [narrow(n, int(n.max())) for n in split(counts)]
-            columns = [pa.array([row["slice"]] * len(some), pa.int64()), pa.array(some.astype(np.int32)), pa.array(words.astype(np.int32)), *(pa.array(p, pa.binary()) for p in packed)]
-            yield pa.RecordBatch.from_arrays(columns, names=["slice", "segment", "words", "keys", "counts"])
+            words = np.split(keys[is_word], np.cumsum(np.add.reduceat(is_word.astype(np.int64), first))[:-1])
+            pairs = np.split(short(keys[~is_word]), np.cumsum(np.add.reduceat((~is_word).astype(np.int64), first))[:-1])
+            packed = [x.tobytes() for x in words], [x.tobytes() for x in pairs], [narrow(n, int(n.max())) for n in np.split(counts, first[1:])]
+            columns = [pa.array([row["slice"]] * len(some), pa.int64()), pa.array(some.astype(np.int32)), *(pa.array(x, pa.binary()) for x in packed)]
+            yield pa.RecordBatch.from_arrays(columns, names=["slice", "segment", "words", "pairs", "counts"])
 
     needed = slices.select("slice", "held_out", "bounds", "words", "at")
-    return needed.mapInArrow(as_batches(part), "slice long, segment int, words int, keys binary, counts binary")
+    return needed.mapInArrow(as_batches(part), "slice long, segment int, words binary, pairs binary, counts binary")
 
 
 ANSWER = "slice long, segment int, levels binary, exact binary, bits binary, total long, kinds long"
+ANSWER_NAMES = [f.split()[0] for f in ANSWER.split(", ")]
+ANSWER_TYPES = [pa.int64(), pa.int32(), pa.binary(), pa.binary(), pa.binary(), pa.int64(), pa.int64()]
 
 
-def _answers(table: pa.Table, bits: np.ndarray, keys: list[np.ndarray], exact: list[bytes] | None) -> list[pa.Array]:
-    found = np.split(levels_found(bits, np.concatenate(keys)), np.cumsum([len(k) for k in keys])[:-1]) if keys else []
-    none = pa.nulls(len(keys))
-    return [table["slice"].combine_chunks(), table["segment"].combine_chunks(), pa.array([f.tobytes() for f in found], pa.binary()), none.cast(pa.binary()) if exact is None else pa.array(exact, pa.binary()), none.cast(pa.binary()), none.cast(pa.int64()), none.cast(pa.int64())]
+def _lists(table: pa.Table) -> tuple[list[np.ndarray], list[np.ndarray]]:
+    """The words and the shortened bigrams of each row."""
+    return [np.frombuffer(k.as_py(), np.uint64) for k in table["words"]], [lengthened(k.as_py()) for k in table["pairs"]]
 
 
-def _key_lists(table: pa.Table) -> list[np.ndarray]:
-    return [np.frombuffer(k.as_py(), np.uint64) for k in table["keys"]]
+def _answers(table: pa.Table, bits: np.ndarray, words: list[np.ndarray], pairs: list[np.ndarray], exact: list[bytes | None]) -> pa.Table:
+    keys = [np.concatenate(x) for x in zip(words, pairs, strict=True)]
+    found = np.split(levels_found(bits, np.concatenate(keys)), np.cumsum([len(k) for k in keys])[:-1]) if keys else []
+    none = [None] * len(keys)
+    columns = [table["slice"], table["segment"], [f.tobytes() for f in found], exact, none, none, none]
+    return pa.table([x.combine_chunks() if isinstance(x, pa.ChunkedArray) else pa.array(x, t) for x, t in zip(columns, ANSWER_TYPES, strict=True)], names=ANSWER_NAMES)
 
 
 def visit(table: pa.Table) -> pa.Table:
     """Learn the keys sent to a segment and answer them; the row without a slice holds the segment's filter and its words' total and number."""
-    names = [f.split()[0] for f in ANSWER.split(", ")]
-    lists = _key_lists(table)
-    keys, at = np.unique(np.concatenate(lists), return_inverse=True)
-    counts = np.concatenate([widened(n.as_py(), len(k)) for n, k in zip(table["counts"], lists, strict=True)])
-    sums = np.bincount(at, counts, len(keys)).astype(np.int64)
-    bits = filled(keys[sums > 0], sums[sums > 0])
-    ends = np.cumsum([len(k) for k in lists])
-    first, words = ends - [len(k) for k in lists], table["words"].to_numpy()
-    each = [at[a : a + w] for a, w in zip(first, words, strict=True)]  # numbers of the words of each row
-    exact = [sums[e].tobytes() for e in each]
-    known = np.unique(np.concatenate(each))
-    known = known[sums[known] > 0]
-    model = [pa.array([None], pa.int64()), table["segment"].slice(0, 1).combine_chunks(), pa.array([None], pa.binary()), pa.array([None], pa.binary()), pa.array([bits.tobytes()], pa.binary()), pa.array([int(sums[known].sum())]), pa.array([len(known)])]
-    return pa.concat_tables([pa.table(_answers(table, bits, lists, exact), names=names), pa.table(model, names=names)])
+    words, pairs = _lists(table)
+    counts = [widened(n.as_py(), len(w) + len(p)) for n, w, p in zip(table["counts"], words, pairs, strict=True)]
+
+    def summed(lists, own):
+        keys, at = np.unique(np.concatenate(lists), return_inverse=True)
+        return keys, at, np.bincount(at, np.concatenate(own), len(keys)).astype(np.int64)
+
+    keys, at, sums = summed(words, [n[: len(w)] for n, w in zip(counts, words, strict=True)])
+    double, _, pair_sums = summed(pairs, [n[len(w) :] for n, w in zip(counts, words, strict=True)])
+    bits = filled(np.concatenate([keys[sums > 0], double[pair_sums > 0]]), np.concatenate([sums[sums > 0], pair_sums[pair_sums > 0]]))
+    most = int(sums.max(initial=0))
+    exact = [narrow(n, most) for n in np.split(sums[at], np.cumsum([len(w) for w in words])[:-1])]
+    model = [None], [table["segment"][0].as_py()], [None], [None], [bits.tobytes()], [int(sums.sum())], [int((sums > 0).sum())]
+    row = pa.table([pa.array(x, t) for x, t in zip(model, ANSWER_TYPES, strict=True)], names=ANSWER_NAMES)
+    return pa.concat_tables([_answers(table, bits, words, pairs, exact), row])
 
 
 def scored(slices: DataFrame, answers: DataFrame, segments: int, total: int, kinds: int) -> DataFrame:
@@ -221,7 +240,7 @@ def scored(slices: DataFrame, answers: DataFrame, segments: int, total: int, kin
     def score(left: pa.Table, right: pa.Table) -> pa.Table:
         row = left.to_pylist()[0]
         cut = unpacked(row)
-        _, order = cut.by_segment(segments)
+        segment, order = cut.by_segment(segments)
         right = right.sort_by("segment")
         count = np.empty(len(order))
         count[order] = level_counts(np.frombuffer(b"".join(right["levels"].to_pylist()), np.uint8))
@@ -235,7 +254,8 @@ def scored(slices: DataFrame, answers: DataFrame, segments: int, total: int, kin
         known, base = none.cast(pa.int64()), none.cast(pa.float64())
         if right["exact"].null_count == 0:
             exact = np.empty(len(cut.words), np.int64)
-            exact[order[order < len(cut.words)]] = np.frombuffer(b"".join(right["exact"].to_pylist()), np.int64)
+            words = np.add.reduceat((order < len(cut.words)).astype(np.int64), np.unique(segment[order], return_index=True)[1])
+            exact[order[order < len(cut.words)]] = np.concatenate([widened(x, n) for x, n in zip(right["exact"].to_pylist(), words, strict=True)])
             known, base = pa.array(add((exact > 0)[cut.at].astype(np.int64))), pa.array(add(np.log10((exact + 1) / space)[cut.at]))
         return pa.table([ids, held, pa.array(np.diff(cut.bounds)), known, base, pa.array(add(of_pair[cut.pair_at]))], names=["doc_id", "held_out", "n_tokens", "n_known", "base_score", "score"])
 
@@ -278,7 +298,6 @@ def score_with(model: Model, docs: DataFrame, broadcast_bytes: int = BROADCAST_B
     """(doc_id, n_tokens, score) of further texts (doc_id, text) under a model."""
     slices = settle(sliced(docs.select("doc_id", "text", F.lit(True).alias("held_out"))), "slices")
     wanted = asked(slices, model.segments)
-    names = [f.split()[0] for f in ANSWER.split(", ")]
     held = model.bits.agg(F.coalesce(F.sum(F.octet_length("bits")), F.lit(0))).first()[0]
     if held <= broadcast_bytes:
         bits = docs.sparkSession.sparkContext.broadcast({r["segment"]: bytes(r["bits"]) for r in model.bits.collect()})  # its size is checked above
@@ -287,14 +306,14 @@ def score_with(model: Model, docs: DataFrame, broadcast_bytes: int = BROADCAST_B
             for i in range(batch.num_rows):
                 table = pa.Table.from_batches([batch.slice(i, 1)])
                 part = np.frombuffer(bits.value.get(table["segment"][0].as_py(), b""), np.uint8)
-                yield from pa.table(_answers(table, part, _key_lists(table), None), names=names).to_batches()
+                yield from _answers(table, part, *_lists(table), [None]).to_batches()
 
         answers = wanted.mapInArrow(as_batches(probe), ANSWER)
     else:
 
         def answer(table: pa.Table, held: pa.Table) -> pa.Table:
             part = np.frombuffer(held["bits"][0].as_py(), np.uint8) if held.num_rows else np.zeros(0, np.uint8)
-            return pa.table(_answers(table, part, _key_lists(table), None), names=names)
+            return _answers(table, part, *_lists(table), [None] * table.num_rows)
 
         answers = wanted.groupBy("segment").cogroup(model.bits.groupBy("segment")).applyInArrow(answer, ANSWER)
     return scored(slices, answers, model.segments, model.total, model.kinds).select("doc_id", "n_tokens", "score")
