@@ -137,10 +137,33 @@ def redacted(docs: DataFrame, ledger: DataFrame | None = None, rules: tuple[Rule
 
 def secrets(docs: DataFrame, ledger: DataFrame | None = None, rules: tuple[Rule, ...] = RULES, known: DataFrame | None = None) -> DataFrame:
     """Findings of every row of docs; a ledger comes with its known findings."""
-    found = all_findings(docs, ledger, known, rules)
-    out = findings_by_row(docs, found, rules)
+    return digests(docs, all_findings(docs, ledger, known, rules), rules)
+
+
+def digests(docs: DataFrame, findings: DataFrame, rules: tuple[Rule, ...] = RULES) -> DataFrame:
+    """Counts, digest and spans of every row of docs whose blobs have the findings."""
+    out = findings_by_row(docs, findings, rules)
     return out.select("doc_id", "n_assign", "n_access", "n_hex", F.sha2("base_spans", 256).alias("base_sha256"), "spans")
 
 
+def entered(docs: DataFrame, ledger: DataFrame | None, known: DataFrame | None, rules: tuple[Rule, ...] = RULES) -> tuple[DataFrame, DataFrame]:
+    """(ledger, known findings) after a further batch of versions, settled; only blobs unseen under these rules are scanned."""
+    found, entries = extend_ledger(docs, ledger, rules)
+    found, entries = settle(found, "fresh"), settle(entries, "entries")
+    return (entries, found) if ledger is None else (ledger.unionByName(entries), known.unionByName(found))
+
+
+def secrets_in_batches(batches: list[DataFrame], rules: tuple[Rule, ...] = RULES) -> DataFrame:
+    """Findings of the rows of all batches: each is entered in the ledger of those before it, and the findings kept are joined to all rows."""
+    ledger = known = None
+    rows = batches[0]
+    for i, batch in enumerate(batches):
+        ledger, known = entered(batch, ledger, known, rules)
+        rows = rows.unionByName(batch) if i else batch
+    return digests(rows, known, rules)
+
+
 def op9_secret_scan(spark: SparkSession, sf_dir: str) -> DataFrame:
-    return secrets(documents(spark, sf_dir))
+    docs = documents(spark, sf_dir)
+    late = F.crc32(F.coalesce(F.col("doc_id").cast("string"), F.lit(""))) % 2 == 1
+    return secrets_in_batches([docs.where(~late), docs.where(late)])
