@@ -226,10 +226,34 @@ def test_mixing(docs, rows):
         assert 0 <= r["taken"] <= 3 * r["size"]
         taken[s] += r["taken"]
     for s in names:
-        assert abs(taken[s] - target[s]) <= 0.05 * target[s] + 60, (s, taken[s], target[s])
+        assert abs(taken[s] - target[s]) <= 0.005 * target[s] + 1, (s, taken[s], target[s])
     assert gathered(mixing.mixed(docs), "doc_id", "size", "taken") == Counter((r["doc_id"], r["size"], r["taken"]) for r in got)
 
 
+def test_small_sources_meet_their_targets(spark):
+    """Sources of 30000, 7, 11 and 5 words, the smallest of one document each, take their targets to the word."""
+    sizes = {"a": [100] * 300, "b": [7], "c": [11], "d": [2, 3]}
+    rows = [(k, " ".join(["w"] * n), s) for k, (s, n) in enumerate((s, n) for s, l in sizes.items() for n in l)]
+    frame = spark.createDataFrame(rows, "doc_id long, text string, source string")
+    got = defaultdict(lambda: [0, 0])
+    for r in mixing.mixed(frame, keep=("doc_id", "source")).collect():
+        got[r["source"]] = [got[r["source"]][0] + r["taken"], r["target"]]
+    assert [got[s][0] for s in "bcd"] == [21, 33, 15] and abs(got["a"][0] - got["a"][1]) <= 100
+
+
+def test_schedule_is_even(spark):
+    """Every prefix of the schedule holds each source in proportion, within a few slots, and each source has exactly its slots."""
+    sources = spark.createDataFrame([(0, 700, 300), (1, 200, 200), (2, 99, 50), (3, 0, 0)], "number int, wanted long, blocks long")
+    got = sorted((r["slot"], r["number"], r["rank"], r["block"]) for r in mixing.schedule(sources).collect())
+    assert [g[0] for g in got] == list(range(999))
+    seen = Counter()
+    for slot, number, rank, block in got:
+        assert rank == seen[number] and block == rank % (300, 200, 50)[number]
+        seen[number] += 1
+        assert all(abs(seen[n] - w * (slot + 1) / 999) < 4 for n, w in ((0, 700), (1, 200), (2, 99)))
+    assert seen == {0: 700, 1: 200, 2: 99}
+
+
 def test_secrets(docs, rows):
     kinds = (("assign", r"""(password|passwd|secret|token|api_?key)["']?\x20*[:=]\x20*["']?([A-Za-z0-9+/_.=-]+)"""), ("access", r"AKIA[A-Z0-9]+"), ("hex", r"[0-9a-f]+"))
     fold = lambda p: re.sub(r"\((password.*?)\)", lambda m: "(" + re.sub("[a-z]", lambda c: f"[{c[0]}{c[0].upper()}]", m[1]) + ")", p, count=1)
@@ -273,6 +297,21 @@ def test_secrets_of_seen_blobs(spark):
         secret_scan.secrets(second, ledger)
 
 
+def test_secrets_in_batches(docs, rows):
+    """Batches through one ledger, with blobs seen before, give what one scan of all rows gives; the second batch scans new blobs only."""
+    names = ("doc_id", "n_assign", "n_access", "n_hex", "base_sha256", "spans")
+    from pyspark.sql import functions as F
+
+    even = F.coalesce(F.col("doc_id"), F.lit(0)) % 2 == 0
+    parts = [docs.where(even), docs.where(~even), docs.where(even)]
+    once = gathered(secret_scan.secrets(docs), *names)
+    again = gathered(secret_scan.secrets(docs.where(even)), *names)
+    assert gathered(secret_scan.secrets_in_batches(parts), *names) == once + again
+    ledger, known = secret_scan.entered(parts[0], None, None)
+    more, kept = secret_scan.entered(parts[0], ledger, known)
+    assert more.count() == ledger.count() == parts[0].select("text").fillna("").distinct().count() and kept.count() == known.count() > 0
+
+
 def shingles(t, k):
     w = [x.translate(LOWER) for x in words(t)]
     return frozenset(tuple(w[j : j + k]) for j in range(len(w) - k + 1)) if len(w) >= k else frozenset([tuple(w)] if w else [])
