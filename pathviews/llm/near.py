@@ -23,6 +23,9 @@ from .common import settle
 from .textscan import combine, finish
 
 
+BLOCK = 256  # members of a home compared in one task
+
+
 @dataclass(frozen=True)
 class Plan:
     """Bands, rows of a band, bits of an odd sketch, and the similarity num/den at which units are linked."""
@@ -152,14 +155,18 @@ def link(classes: DataFrame, sets: Callable[[DataFrame], DataFrame], plan: Plan)
     members = members.join(settle(own_items(items), "own"), "cls", "left").withColumn("common", F.col("n") - F.coalesce("own", F.lit(0))).drop("own")
     members = members.where(F.col("common") * plan.den >= F.col("n") * plan.num).join(items, "cls")
     members = settle(members, "able")
-    x, y = members.where("component <> home").alias("x"), members.alias("y")
+    # a home with many members is cut into blocks: one side of each pair lies in one block, the other goes to all
+    blocks = members.groupBy("home").agg(F.ceil(F.count("*") / BLOCK).cast("int").alias("blocks"))
+    members = members.join(settle(blocks, "blocks"), "home")
+    x = members.where("component <> home").withColumn("block", F.explode(F.sequence(F.lit(0), F.col("blocks") - 1))).alias("x")
+    y = members.withColumn("block", F.pmod(F.xxhash64("cls"), F.col("blocks")).cast("int")).alias("y")
     close = differing_bits(F.col("x.odd"), F.col("y.odd"), plan) <= plan.most_bits()
     most = F.least("x.common", "y.common")
     fits = most * F.lit(plan.den) >= (F.col("x.n") + F.col("y.n") - most) * F.lit(plan.num)
     apart = F.expr("x.component <> y.component AND (y.component = y.home OR x.cls < y.cls)")
     shared = F.size(F.array_intersect("x.items", "y.items"))
     alike = shared * F.lit(plan.den) >= (F.col("x.n") + F.col("y.n") - shared) * F.lit(plan.num)
-    second = x.join(y, (F.col("x.home") == F.col("y.home")) & apart & fits & close & alike)
+    second = x.join(y, (F.col("x.home") == F.col("y.home")) & (F.col("x.block") == F.col("y.block")) & apart & fits & close & alike)
     extra = settle(second.select(F.col("x.cls").alias("a"), F.col("y.cls").alias("b")).distinct(), "links")
     if extra.isEmpty():
         return links, found

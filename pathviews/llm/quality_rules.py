@@ -2,8 +2,10 @@
 
 Every text gets a badness score from counts.  For each stratum (language) the
 cutoff is the lowest of a grid at which the labelled good texts show, by the
-exact binomial tail, that fewer than RISK of such texts are rejected; the
-error rate ERROR is divided by all strata and cutoffs tried (Bonferroni).  A
+exact binomial tail, that fewer than RISK of such texts are rejected.  The
+error rate ERROR is divided by the strata (Bonferroni); within a stratum cutoffs are tried from the highest down and
+the first that fails ends it (a fixed sequence), which needs no further division.  RISK is
+for texts that pass the base rules.  A
 stratum whose labels cannot show that for any cutoff keeps all that the base
 rules keep.  Null and empty texts have no words and fail the base rules; a null
 stratum is one of its own; an id labelled twice counts by its best label.
@@ -16,7 +18,7 @@ from pyspark.sql import functions as F
 
 from .common import SPACE, documents, settle, words_of
 
-RISK = 0.01
+RISK = 0.03
 ERROR = 0.05
 CUTOFFS = (0.05, 0.1, 0.2, 0.3, 0.5, 0.8)
 
@@ -75,7 +77,9 @@ def cutoffs(scored: DataFrame, labels: DataFrame, risk: float = RISK, error: flo
     tried = counts.select("stratum", "n_good", F.explode(F.array(*(F.struct(F.lit(c).alias("cutoff"), F.col(f"over_{i}").alias("rejected")) for i, c in enumerate(grid)))).alias("t"))
     tried = tried.select("stratum", "n_good", "t.cutoff", "t.rejected").withColumn("tail", binomial_tail(F.col("rejected"), F.col("n_good"), risk))
     strata = counts.agg(F.greatest(F.count("*"), F.lit(1)).alias("strata"))
-    passed = tried.join(F.broadcast(strata)).where(F.col("tail") <= error / (F.col("strata") * len(grid)))  # one row on the right
+    passed = tried.join(F.broadcast(strata)).withColumn("passes", F.col("tail") <= error / F.col("strata"))  # one row on the right
+    failed = passed.where("NOT passes").groupBy("stratum").agg(F.max("cutoff").alias("ends"))
+    passed = passed.where("passes").join(failed.withColumnRenamed("stratum", "s"), F.expr("stratum <=> s"), "left").where("ends IS NULL OR cutoff > ends")
     return passed.groupBy("stratum").agg(F.min_by(F.struct("cutoff", "n_good", "rejected", "tail"), "cutoff").alias("c")).select("stratum", "c.*")
 
 

@@ -154,6 +154,28 @@ def test_shards(docs, rows):
     assert len({(r["doc_id"], r["shard"]) for r in got}) == len({r["doc_id"] for r in got})
 
 
+def test_shards_equal_plain_jumps(docs, rows):
+    """Shards and slots by a plain loop over the draws of each key."""
+
+    def jump(key, shards):
+        at, shard = 0, -1
+        while at < shards:
+            shard = at
+            text = f"{shard + 0}" if key is None else f"{key}:{shard}"
+            at = int((shard + 1) / (((int(hashlib.md5(text.encode()).hexdigest()[:8], 16) >> 1) + 1) / 2**31))
+        return shard
+
+    got = sharding.shard_rows(docs).collect()
+    assert all((r["shard"], r["grown_shard"]) == (jump(r["doc_id"], 40), jump(r["doc_id"], 41)) for r in got)
+    name = lambda i: "" if i is None else str(i)
+    ranked = sorted(((jump(i, 40), hashlib.md5(name(i).encode()).hexdigest(), zlib.crc32((t or "").encode()), len((t or "").encode()) + 16, name(i)) for i, t, *_ in rows))
+    slots, want = Counter(), Counter()
+    for shard, _, crc, size, i in ranked:
+        want[i, size, crc, shard, slots[shard]] += 1
+        slots[shard] += 1
+    assert Counter((name(r["doc_id"]), r["size"], r["text_crc32"], r["shard"], r["slot"]) for r in got) == want
+
+
 def test_jump_hash_spreads(spark):
     from pyspark.sql import functions as F
 
