@@ -4,8 +4,8 @@ All rolling word pairs of every text are hashed and joined to the places of
 the same pairs in the templates; hits vote for the diagonal "place in the text
 minus place in the template".  A full vote is the whole template at that place.
 For long templates neighbouring diagonals merge (words put in or left out), and
-a merged span counts if it covers enough of the template within a fitting
-length.  Null and empty texts have no words and no spans; repeated rows are
+a merged span is verified: the words of the template met in it, each once, over
+those of the template and of the span together.  Pairs are matched by their hash and then by their words.  Templates may be given as a table.  Null and empty texts have no words and no spans; repeated rows are
 counted once each and get equal results; ties of score keep the highest.
 """
 
@@ -41,34 +41,42 @@ def license_words(text: Column) -> Column:
     return words_of(ascii_lower(F.coalesce(text, F.lit(""))), BREAKS)
 
 
-def templates(spark: SparkSession) -> DataFrame:
-    """(gram, template, label, base, size, at): one row per word pair of each template; the lists above bound it."""
+def template_rows() -> list[tuple]:
+    """(template, label, base, size, at, a, b): one row per word pair of each template of the lists above."""
     rows = []
     for i, (label, phrase, base) in enumerate([(a, b, True) for a, b in BASE] + [(a, b, False) for a, b in NOTICES]):
         w = phrase.split()
         rows += [(i, label, base, len(w), p, w[p], w[p + 1]) for p in range(len(w) - 1)]
-    frame = spark.createDataFrame(rows, "template int, label string, base boolean, size int, at int, a string, b string")
-    return frame.select(F.xxhash64("a", "b").alias("gram"), "template", "label", "base", "size", "at")
+    return rows
+
+
+def templates(spark: SparkSession) -> DataFrame:
+    return spark.createDataFrame(template_rows(), "template int, label string, base boolean, size int, at int, a string, b string")
+
 
+def license_spans(docs: DataFrame, known: DataFrame | None = None) -> DataFrame:
+    """(doc_id, digest, label, base, start, stop, similarity) of each place found; stop is exclusive, words count from 0.
 
-def license_spans(docs: DataFrame) -> DataFrame:
-    """(doc_id, digest, label, base, start, stop, similarity) of each place found; stop is exclusive, words count from 0."""
+    known: word pairs of templates as templates() gives them; by default those of the lists above. It is broadcast.
+    """
+    known = templates(docs.sparkSession) if known is None else known
     rows = docs.select("doc_id", F.xxhash64(text_or_empty()).alias("digest"), license_words(F.col("text")).alias("words"))
-    pair = F.transform(F.sequence(F.lit(0), F.size("words") - 2), lambda i: F.xxhash64(F.get("words", i), F.get("words", i + 1)))
-    grams = rows.where(F.size("words") >= 2).select("doc_id", "digest", F.posexplode(pair).alias("place", "gram"))
-    hits = grams.join(F.broadcast(templates(docs.sparkSession)), "gram")
+    pair = F.transform(F.sequence(F.lit(0), F.size("words") - 2), lambda i: F.struct(F.xxhash64(F.get("words", i), F.get("words", i + 1)).alias("gram"), F.get("words", i).alias("x"), F.get("words", i + 1).alias("y")))
+    grams = rows.where(F.size("words") >= 2).select("doc_id", "digest", F.posexplode(pair).alias("place", "pair"))
+    grams = grams.select("doc_id", "digest", "place", "pair.gram", "pair.x", "pair.y")
+    hits = grams.join(F.broadcast(known.withColumn("gram", F.xxhash64("a", "b"))), "gram").where("a = x AND b = y")
     hits = hits.withColumn("diagonal", F.col("place") - F.col("at"))
     keys = ["doc_id", "digest", "template", "label", "base", "size"]
-    votes = hits.groupBy(*keys, "diagonal").agg(F.count_distinct("place").alias("votes"), F.min("place").alias("lo"), F.max("place").alias("hi"))
+    votes = hits.groupBy(*keys, "diagonal").agg(F.count_distinct("place").alias("votes"), F.min("place").alias("lo"), F.max("place").alias("hi"), F.collect_set("at").alias("ats"))
     whole = votes.where("votes = size - 1").select("doc_id", "digest", "label", "base", F.col("diagonal").alias("start"), (F.col("diagonal") + F.col("size")).alias("stop"), F.lit(1.0).alias("similarity"))
     order = Window.partitionBy("doc_id", "digest", "template").orderBy("lo", "diagonal")
     loose = votes.where(f"size > {EXACT_WORDS}").withColumn("near", F.coalesce((F.abs(F.col("diagonal") - F.lag("diagonal").over(order)) <= GAP) & (F.col("lo") - F.lag("hi").over(order) <= F.col("size")), F.lit(False)))
     loose = loose.withColumn("run", F.sum(F.when(F.col("near"), 0).otherwise(1)).over(order.rowsBetween(Window.unboundedPreceding, 0)))
-    loose = loose.groupBy(*keys, "run").agg(F.sum("votes").alias("votes"), F.min("lo").alias("start"), (F.max("hi") + 2).alias("stop"))
-    similarity = F.least(F.lit(1.0), F.col("votes") / (F.col("size") - 1))
-    loose = loose.select("doc_id", "digest", "label", "base", "start", "stop", "size", similarity.alias("similarity"))
-    loose = loose.where((F.col("similarity") >= COVER) & (F.col("similarity") < 1) & (F.col("stop") - F.col("start")).between(F.col("size") * COVER, F.col("size") / COVER))
-    return whole.unionByName(loose.drop("size"))
+    loose = loose.groupBy(*keys, "run").agg(F.flatten(F.collect_list("ats")).alias("ats"), F.min("lo").alias("start"), (F.max("hi") + 2).alias("stop"), F.max("votes").alias("votes"))
+    met = F.size(F.array_distinct(F.concat("ats", F.transform("ats", lambda p: p + 1))))
+    similarity = met / (F.col("size") + F.col("stop") - F.col("start") - met)
+    loose = loose.where("votes < size - 1").select("doc_id", "digest", "label", "base", "start", "stop", similarity.alias("similarity"))
+    return whole.unionByName(loose.where(F.col("similarity") >= COVER))
 
 
 def license_labels(docs: DataFrame) -> DataFrame:

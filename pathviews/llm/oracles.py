@@ -2,7 +2,7 @@
 
 from __future__ import annotations
 
-from . import minhash_dedup, mixing, quality_rules, secret_scan, sharding
+from . import license_scan, minhash_dedup, mixing, quality_rules, secret_scan, sharding
 
 BLANK = r"[ \t\n\v\f\r]+"
 LOWER = "translate({}, 'ABCDEFGHIJKLMNOPQRSTUVWXYZ', 'abcdefghijklmnopqrstuvwxyz')"
@@ -120,7 +120,32 @@ def near_duplicates() -> str:
     FROM sets LEFT JOIN classes ON sets.s = classes.s LEFT JOIN low ON classes.c = low.c LEFT JOIN d first ON first.r = low.root"""
 
 
+def licences() -> str:
+    m = license_scan
+    known = ", ".join("(" + ", ".join(str(x).lower() if isinstance(x, bool) else quoted(x) if isinstance(x, str) else str(x) for x in r) + ")" for r in m.template_rows())
+    near = f"coalesce(abs(diagonal - lag(diagonal) OVER o) <= {m.GAP} AND lo - lag(hi) OVER o <= size, false)"
+    named = lambda c: f"coalesce(array_to_string(list_sort(list_distinct(list(label){c})), ','), '')"
+    return f"""
+    WITH t(template, label, base, size, spot, a, b) AS (VALUES {known}),
+    d AS (SELECT row_number() OVER () AS r, doc_id, {words(LOWER.format('text'), m.BREAKS)} AS w FROM documents),
+    grams AS (SELECT r, i - 1 AS place, w[i] AS a, w[i + 1] AS b FROM (SELECT r, w, unnest(range(1, len(w))) AS i FROM d)),
+    hits AS (SELECT *, place - spot AS diagonal FROM grams JOIN t USING (a, b)),
+    votes AS (SELECT r, template, label, base, size, diagonal, count(DISTINCT place) AS votes, min(place) AS lo, max(place) AS hi, list(DISTINCT spot) AS ats
+      FROM hits GROUP BY r, template, label, base, size, diagonal),
+    near AS (SELECT *, {near} AS near FROM votes WHERE size > {m.EXACT_WORDS} WINDOW o AS (PARTITION BY r, template ORDER BY lo, diagonal)),
+    runs AS (SELECT *, sum(CASE WHEN near THEN 0 ELSE 1 END) OVER (PARTITION BY r, template ORDER BY lo, diagonal ROWS UNBOUNDED PRECEDING) AS run FROM near),
+    merged AS (SELECT r, label, base, size, flatten(list(ats)) AS ats, min(lo) AS start, max(hi) + 2 AS stop FROM runs GROUP BY r, template, label, base, size, run HAVING max(votes) < size - 1),
+    met AS (SELECT *, len(list_distinct(list_concat(ats, list_transform(ats, lambda p: p + 1)))) AS met FROM merged),
+    spans AS (SELECT r, label, base, diagonal AS start, 1.0::DOUBLE AS similarity FROM votes WHERE votes = size - 1
+      UNION ALL SELECT r, label, base, start, met / (size + stop - start - met) FROM met WHERE met / (size + stop - start - met) >= {m.COVER}),
+    each AS (SELECT r, count(*) FILTER (WHERE base) AS n_base, min(start) FILTER (WHERE base) AS first_word, max(start) FILTER (WHERE base) AS last_word,
+      {named(' FILTER (WHERE base)')} AS base_labels, {named('')} AS labels, max(similarity) AS score FROM spans GROUP BY r)
+    SELECT doc_id, len(w)::BIGINT AS n_words, coalesce(n_base, 0) AS n_base, first_word, last_word, coalesce(base_labels, '') AS base_labels,
+      coalesce(labels, '') AS labels, coalesce(score, 0.0) AS score FROM d LEFT JOIN each USING (r)"""
+
+
 ORACLES: dict[str, str] = {
+    "op2_license_scan": licences(),
     "op5_jump_shards": shards(),
     "op6_quality_rules": quality(),
     "op7_mix_sources": mix(),
