@@ -5,7 +5,7 @@ A paragraph is a line of at least MIN_WORDS words, A-Z lowered; shorter lines
 similarity of 0.8 of their five-word shingles, confirmed on whole sets.  With
 12 bands of 3 rows a pair right at 0.8 is missed with chance 2e-4, equal
 paragraphs never.  Passages that start or end inside a line are found to the word: a run is made of
-windows of MIN_WORDS words that other documents hold too.  A window's last least
+windows of MIN_WORDS words that other documents hold too.  A window's least
 gram of half its words marks it; only windows around a mark that several documents
 share are compared, and none is lost, as equal windows have equal marks.
 Null and empty texts have no paragraph; ties of the kept
@@ -16,7 +16,7 @@ from __future__ import annotations
 
 import numpy as np
 import pyarrow as pa
-from pyspark.sql import DataFrame, SparkSession, Window
+from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from . import near, textscan
@@ -45,6 +45,23 @@ def paragraph_words(batch: pa.RecordBatch, least: int) -> tuple[textscan.Words,
     return words, text[keep], line[keep]
 
 
+def sequence_identity(words: textscan.Words) -> np.ndarray:
+    """64-bit identity of the words of each paragraph in their order; paragraphs with equal sets but other words in between link by their similarity of 1."""
+    n = np.diff(words.bounds)
+    place = np.arange(len(words.hashes)) - np.repeat(words.bounds[:-1], n)
+    each = textscan.combine(words.hashes, place.astype(np.uint64))
+    total = np.concatenate([[np.uint64(0)], np.cumsum(each, dtype=np.uint64)])
+    return textscan.combine(total[words.bounds[1:]] - total[words.bounds[:-1]], n.astype(np.uint64)).view(np.int64)
+
+
+def picked_paragraphs(words: textscan.Words, pick: np.ndarray) -> textscan.Words:
+    """The words of some of the paragraphs."""
+    n = np.diff(words.bounds)[pick]
+    bounds = np.concatenate([[0], np.cumsum(n)])
+    take = np.repeat(words.bounds[pick] - bounds[:-1], n) + np.arange(bounds[-1])
+    return textscan.Words(words.hashes[take], words.starts[take], words.lengths, bounds, words.offsets, words.data)
+
+
 def paragraphs(docs: DataFrame, sketched: bool, plan: near.Plan = PLAN, size: int = SHINGLE, least: int = MIN_WORDS) -> DataFrame:
     """(doc_id, paragraph, n_words, cls) of each long enough line; with n, buckets and odd if sketched."""
 
@@ -53,12 +70,14 @@ def paragraphs(docs: DataFrame, sketched: bool, plan: near.Plan = PLAN, size: in
             words, text, line = paragraph_words(cut, least)
             if not len(text):
                 continue
-            values, bounds = textscan.distinct_within(*textscan.windows(words, size))
-            columns = [cut.column(0).take(pa.array(text)), pa.array(line), pa.array(np.diff(words.bounds)), pa.array(near.set_identity(values, bounds).view(np.int64))]
-            names = ["doc_id", "paragraph", "n_words", "cls"]
-            if sketched:
-                lists = [textscan.long_lists(m.ravel(), np.arange(len(text) + 1) * m.shape[1]) for m in near.sketch(values, bounds, plan)]
-                columns, names = [*columns, pa.array(np.diff(bounds)), *lists], [*names, "n", "buckets", "odd"]
+            cls = sequence_identity(words)
+            columns, names = [cut.column(0).take(pa.array(text)), pa.array(line), pa.array(np.diff(words.bounds)), pa.array(cls)], ["doc_id", "paragraph", "n_words", "cls"]
+            if sketched:  # the first of equal paragraphs of a slice, by document, is enough
+                first = np.unique(cls, return_index=True)[1]
+                ids = columns[0].take(pa.array(first))
+                values, bounds = textscan.distinct_within(*textscan.windows(picked_paragraphs(words, first), size))
+                lists = [textscan.long_lists(m.ravel(), np.arange(len(first) + 1) * m.shape[1]) for m in near.sketch(values, bounds, plan)]
+                columns, names = [ids, *(c.take(pa.array(first)) for c in columns[1:]), pa.array(np.diff(bounds)), *lists], [*names, "n", "buckets", "odd"]
             yield pa.RecordBatch.from_arrays(columns, names=names)
 
     more = ", n long, buckets array<long>, odd array<long>" if sketched else ""
@@ -80,8 +99,11 @@ def repeated_paragraphs(docs: DataFrame, plan: near.Plan = PLAN, size: int = SHI
         def part(batch):
             for cut in textscan.slices(batch, "text"):
                 words, text, _ = paragraph_words(cut, least)
-                values, bounds = textscan.distinct_within(*textscan.windows(words, size))
-                yield pa.RecordBatch.from_arrays([pa.array(near.set_identity(values, bounds).view(np.int64)), textscan.long_lists(values, bounds)], names=["cls", "items"])
+                if not len(text):
+                    continue
+                cls, first = np.unique(sequence_identity(words), return_index=True)
+                values, bounds = textscan.distinct_within(*textscan.windows(picked_paragraphs(words, first), size))
+                yield pa.RecordBatch.from_arrays([pa.array(cls), textscan.long_lists(values, bounds)], names=["cls", "items"])
 
         wanted = needed.join(ids, "cls").select(F.col("first_id").alias("doc_id")).distinct()
         chosen = docs.join(wanted, docs["doc_id"].eqNullSafe(wanted["doc_id"]), "left_semi")
@@ -109,8 +131,18 @@ def grams(column: pa.Array, least: int) -> tuple[np.ndarray, np.ndarray, np.ndar
     return made, text, np.arange(len(h)) - words.bounds[text], size
 
 
+def sliding(values: np.ndarray, span: int, fold: np.ufunc) -> np.ndarray:
+    """The least or greatest of each `span` values in a row, by doubling."""
+    out, done = values.copy(), 1
+    while done < span:
+        step = min(done, span - done)
+        out = fold(out[: len(out) - step], out[step:])
+        done += step
+    return out
+
+
 def marks(docs: DataFrame, least: int = MIN_WORDS) -> DataFrame:
-    """(doc_id, place, cls) of the last least gram among those of each window of `least` words: equal windows are marked alike."""
+    """(doc_id, place, cls) of the least grams among those of each window of `least` words: equal windows are marked alike."""
 
     def part(batch):
         for cut in textscan.slices(batch, "text"):
@@ -118,12 +150,13 @@ def marks(docs: DataFrame, least: int = MIN_WORDS) -> DataFrame:
             n = len(made) - least + 1
             if n < 1:
                 continue
-            best, at = made[:n].copy(), np.arange(n)
-            for k in range(1, least - size + 1):
-                lower = made[k : n + k] <= best
-                best[lower] = made[k : n + k][lower]
-                at[lower] = np.flatnonzero(lower) + k
-            at = np.unique(at[text[:n] == text[least - 1 :]])
+            # a gram marks a window if it is the least of it, that is, if the greatest of the least grams of the windows around it is itself
+            span = least - size + 1
+            low = sliding(made[: n + span - 1], span, np.minimum)
+            low[text[:n] != text[least - 1 :]] = 0
+            edge = np.zeros(span - 1, np.uint64)
+            high = sliding(np.concatenate([edge, low, edge]), span, np.maximum)
+            at = np.flatnonzero((high == made[: len(high)]) & (high > 0))
             yield pa.RecordBatch.from_arrays([cut.column(0).take(pa.array(text[at])), pa.array(place[at]), pa.array(made[at].view(np.int64))], names=["doc_id", "place", "cls"])
 
     return docs.select("doc_id", "text").mapInArrow(near.as_batches(part), "doc_id long, place long, cls long")
@@ -158,30 +191,56 @@ def first_holders(units: DataFrame) -> DataFrame:
     return held.select("cls", F.when(~F.col("none"), F.col("low")).alias("keeper"))
 
 
-def word_keepers(runs: DataFrame, least: int) -> DataFrame:
-    """(doc_id, place, n_words, keeper) of the words under runs (start, last, keeper) of windows, each word with its least keeper."""
-    nobody = np.iinfo(np.int64).max
+NOBODY = np.iinfo(np.int64).max
+UNNAMED = np.iinfo(np.int64).min  # stands for a null id
 
-    def part(batch):
-        ids, places, sizes, keepers = [], [], [], []
-        for i, row in zip(batch.column(0).to_pylist(), batch.column(1).to_pylist(), strict=True):
-            first, stop = min(r["start"] for r in row), max(r["last"] for r in row) + least
-            owner = np.full(stop - first, nobody)
-            for r in row:
-                low = np.iinfo(np.int64).min if r["keeper"] is None else r["keeper"]
-                span = owner[r["start"] - first : r["last"] + least - first]
-                np.minimum(span, low, out=span)
-            at = np.flatnonzero(np.append(True, owner[1:] != owner[:-1]))
-            for a, b in zip(at, np.append(at[1:], len(owner)), strict=True):
-                if owner[a] != nobody:
-                    ids.append(i)
-                    places.append(first + int(a))
-                    sizes.append(int(b - a))
-                    keepers.append(None if owner[a] == np.iinfo(np.int64).min else int(owner[a]))
-        yield pa.RecordBatch.from_arrays([pa.array(x, pa.int64()) for x in (ids, places, sizes, keepers)], names=["doc_id", "place", "n_words", "keeper_doc_id"])
-
-    listed = runs.groupBy("doc_id").agg(F.collect_list(F.struct("start", "last", "keeper")).alias("runs"))
-    return listed.mapInArrow(near.as_batches(part), "doc_id long, place long, n_words long, keeper_doc_id long")
+
+def covered(docs: np.ndarray, places: np.ndarray, keepers: np.ndarray, least: int) -> tuple[np.ndarray, np.ndarray, np.ndarray, np.ndarray]:
+    """(row of the document, place, words, keeper) of the runs of words under windows of `least` words, each word with the least keeper of its windows.
+
+    docs: ascending, the rows of a document together.
+    """
+    new = np.append(True, docs[1:] != docs[:-1])
+    first = np.flatnonzero(new)
+    room = np.maximum.reduceat(places, first) + least + 1  # a word that no window covers parts the documents
+    base = np.concatenate([[0], np.cumsum(room)])
+    owner = np.full(int(base[-1]) + least - 1, NOBODY)
+    np.minimum.at(owner, base[np.cumsum(new) - 1] + places + least - 1, keepers)
+    owner = sliding(owner, least, np.minimum)
+    at = np.flatnonzero(np.append(True, owner[1:] != owner[:-1]))
+    stop = np.append(at[1:], len(owner))
+    at, stop = at[owner[at] != NOBODY], stop[owner[at] != NOBODY]
+    group = np.searchsorted(base, at, "right") - 1
+    return first[group], at - base[group], stop - at, owner[at]
+
+
+def word_keepers(found: DataFrame, least: int) -> DataFrame:
+    """(doc_id, place, n_words, keeper_doc_id) of the words under windows (doc_id, place, keeper), sorted by document."""
+
+    def part(batches):
+        kept: list[pa.Table] = []  # rows of the last document so far
+        for batch in batches:
+            if not batch.num_rows:
+                continue
+            rows = pa.Table.from_batches([batch])
+            ids = rows["doc_id"].combine_chunks().fill_null(UNNAMED).to_numpy()
+            last = int(np.searchsorted(ids, ids[-1])) if not kept or ids[0] != ids[-1] else 0
+            if kept and (last or kept[0]["doc_id"][0] != rows["doc_id"][0]):
+                yield from runs(pa.concat_tables([*kept, rows.slice(0, last)]))
+                kept = []
+            elif last:
+                yield from runs(rows.slice(0, last))
+            kept.append(rows.slice(last))
+        if kept:
+            yield from runs(pa.concat_tables(kept))
+
+    def runs(rows):
+        if rows.num_rows:
+            ids, places, keepers = (rows[n].combine_chunks().fill_null(UNNAMED).to_numpy() for n in ("doc_id", "place", "keeper"))
+            at, place, size, keeper = covered(ids, places, keepers, least)
+            yield pa.RecordBatch.from_arrays([pa.array(x, pa.int64(), mask=x == UNNAMED) for x in (ids[at], place, size, keeper)], names=["doc_id", "place", "n_words", "keeper_doc_id"])
+
+    return found.mapInArrow(part, "doc_id long, place long, n_words long, keeper_doc_id long")
 
 
 def repeated_runs(docs: DataFrame, least: int = MIN_WORDS) -> DataFrame:
@@ -192,12 +251,7 @@ def repeated_runs(docs: DataFrame, least: int = MIN_WORDS) -> DataFrame:
     chosen = docs.join(places, docs["doc_id"].eqNullSafe(places["marked"])).select("doc_id", "text", "places")
     windows = settle(marked_windows(chosen, least), "windows")
     found = windows.join(settle(first_holders(windows), "holders"), "cls").select("doc_id", "place", "keeper")
-    found = found.repartition("doc_id").distinct()
-    order = Window.partitionBy("doc_id").orderBy("place", "keeper")
-    new = F.lag("place").over(order).isNull() | (F.col("place") > F.lag("place").over(order) + 1) | ~F.col("keeper").eqNullSafe(F.lag("keeper").over(order))
-    runs = found.withColumn("new", new.cast("long")).withColumn("run", F.sum("new").over(order))
-    runs = runs.groupBy("doc_id", "run").agg(F.min("place").alias("start"), F.max("place").alias("last"), F.first("keeper").alias("keeper"))
-    out = word_keepers(runs, least)
+    out = word_keepers(found.repartition("doc_id").sortWithinPartitions("doc_id"), least)
     return out.select("doc_id", F.lit("run").alias("kind"), "place", "n_words", "keeper_doc_id", F.lit(None).cast("long").alias("keeper_place"), F.expr("doc_id <=> keeper_doc_id").alias("kept"))
 
 

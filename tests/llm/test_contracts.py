@@ -476,3 +476,17 @@ def test_runs_equal_all_windows(spark):
     frame = spark.createDataFrame([(i, " ".join(w)) for i, w in zip(ids, texts, strict=True)], "doc_id long, text string").repartition(3)
     got = Counter((low(r["doc_id"]), j, low(r["keeper_doc_id"])) for r in paragraph_dedup.repeated_runs(frame).collect() for j in range(r["place"], r["place"] + r["n_words"]))
     assert got == Counter((*k, v) for k, v in want.items()) and len(want) > 1000
+
+
+def test_documents_over_several_batches(spark):
+    """Runs do not depend on how the sorted windows are cut into batches."""
+    rows = [(d, p, p % 3 + d % 2) for d in range(7) for p in range(0, 40 + 13 * d, 2 if d % 3 else 1)] + [(None, p, None) for p in range(9)]
+    frame = spark.createDataFrame(rows, "doc_id long, place long, keeper long").repartition(2, "doc_id").sortWithinPartitions("doc_id")
+    names = ("doc_id", "place", "n_words", "keeper_doc_id")
+    once = gathered(paragraph_dedup.word_keepers(frame, 4), *names)
+    spark.conf.set("spark.sql.execution.arrow.maxRecordsPerBatch", 5)
+    try:
+        assert gathered(paragraph_dedup.word_keepers(frame, 4), *names) == once
+    finally:
+        spark.conf.unset("spark.sql.execution.arrow.maxRecordsPerBatch")
+    assert sum(k[2] for k in once if k[0] == 0) == 43
