@@ -31,8 +31,8 @@ def start_nodes(edges: DataFrame, nfa: Nfa) -> DataFrame:
     return edges.where(F.col("label").isin(*labels)).select(F.col("src").alias("node")).distinct()
 
 
-def join_chain(edges: DataFrame, nfa: Nfa, sources: DataFrame | None = None) -> DataFrame | None:
-    """Pairs of a finite query as one plan of joins along the tree of its words; None if it is infinite or has too many words."""
+def words_of(nfa: Nfa) -> list[tuple[str, ...]] | None:
+    """The words of a finite query; None if it is infinite or has too many."""
     nfa = nfa.trim()
     depth = nfa.longest()
     if depth is None:
@@ -42,6 +42,14 @@ def join_chain(edges: DataFrame, nfa: Nfa, sources: DataFrame | None = None) ->
         words.append(w)
         if len(words) > TREE_LIMIT or sum(map(len, words)) > TREE_LIMIT:
             return None
+    return words
+
+
+def join_chain(edges: DataFrame, nfa: Nfa, sources: DataFrame | None = None) -> DataFrame | None:
+    """Pairs of a finite query as one plan of joins along the tree of its words; None if it is infinite or has too many words."""
+    words = words_of(nfa)
+    if words is None:
+        return None
     none = edges.select("src", "dst").limit(0)
     at: dict[tuple[str, ...], DataFrame] = {}
 
@@ -66,25 +74,31 @@ def join_chain(edges: DataFrame, nfa: Nfa, sources: DataFrame | None = None) ->
     return out.distinct()
 
 
-def evaluate_direct(edges: DataFrame, nfa: Nfa, sources: DataFrame | None = None, targets: DataFrame | None = None, ledger: Ledger | None = None, prune: bool = False, settled: bool = False, nodes: DataFrame | None = None) -> DataFrame:
+def evaluate_direct(edges: DataFrame, nfa: Nfa, sources: DataFrame | None = None, targets: DataFrame | None = None, ledger: Ledger | None = None, prune: bool | None = None, settled: bool = False, nodes: DataFrame | None = None) -> DataFrame:
     """(src, dst) of all nodes joined by a path of the query.
 
     sources and targets are frames (node) that restrict the ends.  Finite
-    queries become joins; others go round by round, several moves a round.
+    queries become joins over the edges as they are; others go round by round, several moves a round, over
+    a copy of the edges of their labels, or over the edges themselves if they are settled.  prune cuts rows that can reach no end;
+    by default where the labels that enter an end are rare.
     """
     nfa = nfa.trim().single_start().trim()
     every = nodes
-    if not settled:
+    if settled and nfa.starts & nfa.finals and every is None:
+        every = nodes_of(edges)
+    if not settled and (ledger is not None or nfa.starts & nfa.finals or words_of(nfa) is None):
         used = edges.where(F.col("label").isin(*used_labels(nfa))) if used_labels(nfa) else edges.limit(0)
         if nfa.starts & nfa.finals and every is None:
             every = nodes_of(edges)
         edges = settle(used, "edges")
+    elif used_labels(nfa):
+        edges = edges.where(F.col("label").isin(*used_labels(nfa)))
     if ledger is not None:
         ledger.note(0, edges=edges.count())
     own = nfa.starts & nfa.finals
     out = join_chain(edges, nfa, sources) if not own else None
     if out is None:
-        out = _rounds(edges, nfa, sources, prune, ledger)
+        out = _rounds(edges, nfa, sources, ends_are_rare(edges, nfa) if prune is None else prune, ledger)
         if own:
             everyone = sources if sources is not None else every if every is not None else nodes_of(edges)
             out = out.union(everyone.select(F.col("node").alias("src"), F.col("node").alias("dst"))).distinct()
@@ -93,6 +107,19 @@ def evaluate_direct(edges: DataFrame, nfa: Nfa, sources: DataFrame | None = None
     return out
 
 
+RARE = 8
+
+
+def ends_are_rare(edges: DataFrame, nfa: Nfa) -> bool:
+    """Whether the labels that enter an end have less than an RARE-th of the edges; a loop's label is both, so a plain star is not pruned."""
+    last = {a for _, a, t in nfa.triples() if t in nfa.finals}
+    inner = {a for _, a, t in nfa.triples() if t not in nfa.finals}
+    if not inner - last:
+        return False
+    own, every = edges.where(F.col("label").isin(*used_labels(nfa))).agg(F.count_if(F.col("label").isin(*last)), F.count("*")).first()
+    return own * RARE < every
+
+
 def _rounds(edges: DataFrame, nfa: Nfa, sources: DataFrame | None, prune: bool, ledger: Ledger | None) -> DataFrame:
     spark = edges.sparkSession
     moves = moves_frame(spark, nfa)
@@ -154,11 +181,11 @@ def doubled_star(body: DataFrame, nodes: DataFrame) -> DataFrame:
         now = settle(now.union(new), "closure")
 
 
-def materialize_views(edges: DataFrame, catalog: ViewCatalog, snapshot: int = 0, provenance: bool = True) -> tuple[DataFrame, DataFrame | None]:
+def materialize_views(edges: DataFrame, catalog: ViewCatalog, snapshot: int = 0, provenance: bool = True, settled: bool = False) -> tuple[DataFrame, DataFrame | None]:
     """(view pairs (src, view, dst, snapshot), product edges (view, x, s, label, y, t) that derive them)."""
     got, prov = None, None
     for name, v in catalog.views.items():
-        found = evaluate_direct(edges, v).select("src", F.lit(name).alias("view"), "dst", F.lit(snapshot).cast("long").alias("snapshot"))
+        found = evaluate_direct(edges, v, settled=settled).select("src", F.lit(name).alias("view"), "dst", F.lit(snapshot).cast("long").alias("snapshot"))
         got = found if got is None else got.union(found)
         if provenance:
             made = product_edges(edges, name, v)
@@ -212,25 +239,30 @@ def evaluate_on_views(rewriting: Nfa, view_edges: DataFrame) -> DataFrame:
 
 @dataclass
 class LazyRun:
-    """Answer of a lazy run, the graph it gathered, and its accesses."""
+    """Answer of a lazy run, the graph it gathered, and its accesses; None where they were not wanted."""
 
     pairs: DataFrame
-    graph: DataFrame
-    ledger: Ledger
+    graph: DataFrame | None
+    ledger: Ledger | None
 
 
-def evaluate_lazy(rewriting: Nfa, catalog: ViewCatalog, view_edges: DataFrame, edges: DataFrame, probe: str = "needed", fetch: str = "node", ledger: Ledger | None = None, sources: DataFrame | None = None) -> LazyRun:
+def evaluate_lazy(rewriting: Nfa, catalog: ViewCatalog, view_edges: DataFrame, edges: DataFrame, probe: str = "needed", fetch: str = "node", ledger: Ledger | None = None, sources: DataFrame | None = None, gather: bool = True) -> LazyRun:
     """Run a mixed rewriting over cached pairs, going to the base graph only where a label's edges are not known.
 
     probe 'needed' asks for a node's edges only for a label that is not yet
     complete there; 'literal' asks whenever any move, of a view too, finds no
     edge.  fetch 'node' takes all edges of a node once; 'node_label' only those
     of the missing labels.  Probes of a round go together as one semi join.
+    Where neither the accesses (ledger) nor the graph gathered are wanted, a finite rewriting is one plan of joins, in which
+    the base edges of a label are met by the nodes that ask for them.
     """
     if probe not in ("needed", "literal") or fetch not in ("node", "node_label"):
         raise ValueError("probe is needed or literal, fetch is node or node_label")
     spark = edges.sparkSession
     nfa = rewriting.trim().single_start().trim()
+    if not gather and ledger is None and not nfa.starts & nfa.finals and words_of(nfa) is not None:
+        both = view_edges.where(F.col("view").isin(*catalog.symbols)).select("src", F.col("view").alias("label"), "dst") if catalog.symbols else edges.select("src", "label", "dst").limit(0)
+        return LazyRun(join_chain(both.union(edges.select("src", "label", "dst")), nfa, sources), None, None)
     ledger = ledger if ledger is not None else Ledger(strategy="lazy")
     moves = moves_frame(spark, nfa)
     used = used_labels(nfa)
@@ -240,11 +272,11 @@ def evaluate_lazy(rewriting: Nfa, catalog: ViewCatalog, view_edges: DataFrame, e
     ledger.note(0, edges=loaded.count(), labels=len(plain), views=cached.count())
     work = [cached, loaded]
     start = min(nfa.starts)
-    origins = nodes_of(cached.union(loaded))
+    origins = start_nodes(cached.union(loaded), nfa)  # other nodes reach nothing but themselves
     whole = nfa.starts & nfa.finals
     if whole:  # every node of the base answers itself: the node list is one more access
         origins = origins.union(nodes_of(edges)).distinct()
-        ledger.note(0, labels=1)
+        ledger.note(0, edges=edges.count(), labels=1)
     if sources is not None:
         origins = origins.join(sources, "node", "left_semi")
     reach = Reach(origins.select(F.col("node").alias("origin"), "node", F.lit(start).alias("state")))
@@ -280,19 +312,19 @@ def evaluate_lazy(rewriting: Nfa, catalog: ViewCatalog, view_edges: DataFrame, e
             graph = graph.union(w)
         return product_step(frontier, moves, graph)
 
-    iterate(reach, step)
+    ledger.note(iterate(reach, step))
     graph = work[0]
     for w in work[1:]:
         graph = graph.union(w)
-    return LazyRun(pairs(reach.all(), nfa), settle(graph.distinct(), "gathered"), ledger)
+    return LazyRun(pairs(reach.all(), nfa), settle(graph.distinct(), "gathered") if gather else None, ledger)
 
 
 def evaluate_verified(possible: Nfa, query: Nfa, catalog: ViewCatalog, view_edges: DataFrame, edges: DataFrame, prov: DataFrame, ledger: Ledger | None = None) -> DataFrame:
     """The lazy superset, cut to the pairs that a path over fetched edges and stored derivations confirms."""
     run = evaluate_lazy(possible, catalog, view_edges, edges, ledger=ledger)
     candidates = settle(run.pairs, "candidates")
-    plain = run.graph.where(~F.col("label").isin(*catalog.symbols)) if catalog.symbols else run.graph
-    used = run.graph.join(plain.select("label").distinct(), "label", "left_anti").select("src", F.col("label").alias("view"), "dst").distinct()
+    of_view = F.col("label").isin(*catalog.symbols) if catalog.symbols else F.lit(False)
+    plain, used = run.graph.where(~of_view), run.graph.where(of_view).select("src", F.col("label").alias("view"), "dst")
     grown = expanded_graph(plain, used, prov, catalog)
     sources, targets = candidates.select(F.col("src").alias("node")).distinct(), candidates.select(F.col("dst").alias("node")).distinct()
     confirmed = _evaluate_expanded(grown, query, sources)

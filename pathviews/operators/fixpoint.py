@@ -28,6 +28,14 @@ class Ledger:
     def total(self, column: str) -> int:
         return sum(r[("round", "probes", "edges", "labels", "views").index(column)] for r in self.rows)
 
+    def base_read_ratio(self, edges: int) -> float:
+        """Edges read as a share of the `edges` of the base graph."""
+        return self.total("edges") / max(edges, 1)
+
+    @property
+    def rounds(self) -> int:
+        return max((r[0] for r in self.rows), default=0)
+
     def frame(self, spark: SparkSession) -> DataFrame:
         schema = "query string, strategy string, round int, probes long, edges_fetched long, labels_loaded int, view_rows long"
         return spark.createDataFrame([(self.query, self.strategy, *r) for r in self.rows], schema)

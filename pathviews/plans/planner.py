@@ -91,7 +91,7 @@ def explain_plan(text: str, catalog: ViewCatalog, strategy: str = "auto", proven
         return direct(f"rewriting given up: {e}")
 
 
-def answer(text: str, edges: DataFrame, cache: ViewCache, strategy: str = "auto", verify: bool = True, snapshot: int | None = None, ledger: Ledger | None = None, probe: str = "needed", require_exact: bool = False) -> DataFrame:
+def answer(text: str, edges: DataFrame, cache: ViewCache, strategy: str = "auto", verify: bool = True, snapshot: int | None = None, ledger: Ledger | None = None, probe: str = "needed", require_exact: bool = False, settled: bool = False) -> DataFrame:
     """(src, dst) of a query by a strategy; see explain_plan for what each promises."""
     if snapshot is not None and snapshot != cache.snapshot:
         raise StaleViews(f"graph of snapshot {snapshot}, views of {cache.snapshot}")
@@ -102,20 +102,20 @@ def answer(text: str, edges: DataFrame, cache: ViewCache, strategy: str = "auto"
         ledger.query, ledger.strategy = text, plan.strategy
     catalog = cache.catalog
     if plan.strategy == "direct":
-        return evaluate_direct(edges, plan.query, ledger=ledger)
+        return evaluate_direct(edges, plan.query, ledger=ledger, settled=settled)
     if plan.strategy in ("complete_lower", "possibility"):
         if ledger is not None:
             ledger.note(0, views=cache.pairs.count())
         if plan.query.starts & plan.query.finals:  # the empty word also answers nodes that no view touches
-            return evaluate_lazy(plan.rewriting, catalog, cache.pairs, edges).pairs
+            return evaluate_lazy(plan.rewriting, catalog, cache.pairs, edges, gather=False).pairs
         return evaluate_on_views(plan.rewriting, cache.pairs)
     if plan.strategy == "partial_possibility" and verify and cache.provenance is not None:
         return evaluate_verified(plan.rewriting, plan.query, catalog, cache.pairs, edges, cache.provenance, ledger)
-    found = evaluate_lazy(plan.rewriting, catalog, cache.pairs, edges, probe, ledger=ledger).pairs
+    found = evaluate_lazy(plan.rewriting, catalog, cache.pairs, edges, probe, ledger=ledger, gather=False).pairs
     if plan.strategy == "lower_plus_residue":
         rest = rw.residue(plan.rewriting, plan.query, catalog)
         if not rest.is_empty():
-            found = found.union(evaluate_direct(edges, rest, ledger=ledger)).distinct()
+            found = found.union(evaluate_direct(edges, rest, ledger=ledger, settled=settled)).distinct()
     return found
 
 

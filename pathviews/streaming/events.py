@@ -44,4 +44,4 @@ def run_now(frame: DataFrame, mode: str) -> DataFrame:
 
     started = frame.writeStream.outputMode(mode).trigger(availableNow=True).option("checkpointLocation", f"{path}/state").foreachBatch(write).start()
     started.awaitTermination()
-    return spark.read.schema(frame.schema).parquet(f"{path}/rows")
+    return spark.read.schema(frame.schema).parquet(f"{path}/rows").select(*frame.columns)

@@ -12,7 +12,7 @@ from ..lang.regex import automaton
 from ..operators import evaluate as ev
 from ..operators.fixpoint import Ledger
 from ..plans.planner import ViewCache, answer
-from ..plans.store import settle
+from ..plans.store import settle, settle_edges
 from ..rewrite import rewriting as rw
 from ..rewrite.catalog import ViewCatalog
 from ..rewrite.replacement import avoids, hardness_identity
@@ -88,10 +88,26 @@ def rpq_chain_doubling(spark, sf_dir):
 # views and rewritings at work
 
 
+_KEPT: dict[tuple, tuple[DataFrame, ViewCache]] = {}
+
+
+def kept(make):
+    """A settled graph and its cached views are made once for a session and tables, as a cache is."""
+
+    def get(spark, sf_dir) -> tuple[DataFrame, ViewCache]:
+        key = (make.__name__, spark.sparkContext.applicationId, sf_dir)
+        if key not in _KEPT:
+            _KEPT[key] = make(spark, sf_dir)
+        return _KEPT[key]
+
+    return get
+
+
+@kept
 def hop_cache(spark, sf_dir) -> tuple[DataFrame, ViewCache]:
-    edges = settle(g.user_hop(spark, sf_dir), "edges")
+    edges = settle_edges(g.user_hop(spark, sf_dir))
     c = hop_catalog()
-    pairs, prov = ev.materialize_views(edges, c)
+    pairs, prov = ev.materialize_views(edges, c, settled=True)
     return edges, ViewCache(c, pairs, prov)
 
 
@@ -155,23 +171,31 @@ def containment_quality(spark, sf_dir):
 SUPPLY = "placed.item_R.supplied_by.supp_in"
 
 
+@kept
 def supply_cache(spark, sf_dir) -> tuple[DataFrame, ViewCache]:
-    edges = settle(g.commerce(spark, sf_dir, ("placed", "item_R", "supplied_by", "supp_in", "cust_in")), "edges")
+    edges = settle_edges(g.commerce(spark, sf_dir, ("placed", "item_R", "supplied_by", "supp_in", "cust_in")))
     c = ViewCatalog.of(g.COMMERCE, {"v1": "placed.item_R", "v2": "supplied_by"})
-    pairs, prov = ev.materialize_views(edges, c)
-    return edges, ViewCache(c, pairs, prov)
+    pairs, _ = ev.materialize_views(edges, c, provenance=False, settled=True)  # derivations serve verified strategies only
+    return edges, ViewCache(c, pairs)
 
 
 @query("lazy_pl_exact", o.paths("commerce", automaton(SUPPLY, g.COMMERCE)))
 def lazy_pl_exact(spark, sf_dir):
     edges, cache = supply_cache(spark, sf_dir)
-    return answer(SUPPLY, edges, cache)
+    return answer(SUPPLY, edges, cache, settled=True)
+
+
+@query("supply_direct", o.paths("commerce", automaton(SUPPLY, g.COMMERCE)))
+def supply_direct(spark, sf_dir):
+    """The baseline of lazy_pl_exact: the same query over the same stored graph without views."""
+    edges, cache = supply_cache(spark, sf_dir)
+    return answer(SUPPLY, edges, cache, "direct", settled=True)
 
 
 @query("complete_or_direct", o.paths("commerce", automaton(SUPPLY, g.COMMERCE)))
 def complete_or_direct(spark, sf_dir):
     edges, cache = supply_cache(spark, sf_dir)
-    return answer(SUPPLY, edges, cache, "complete_or_direct")
+    return answer(SUPPLY, edges, cache, "complete_or_direct", settled=True)
 
 
 _ORDER_VIEWS = ViewCatalog.of(g.COMMERCE, {"w1": "then_F.then_O", "w2": "placed.item_R", "w3": "supplied_by"})
@@ -218,20 +242,39 @@ def lazy_long_chain(spark, sf_dir):
 @query("measures_ledger")
 def measures_ledger(spark, sf_dir):
     """Accesses of each strategy: probes, edges fetched, labels loaded, view rows."""
-    ledgers = []
+    rows = []
 
-    def run(text, edges, cache, strategy):
-        ledgers.append(Ledger())
-        answer(text, edges, cache, strategy, ledger=ledgers[-1]).count()
+    def run(text, edges, cache, strategies):
+        base = edges.count()
+        for strategy in strategies:
+            ledger = Ledger()
+            answer(text, edges, cache, strategy, ledger=ledger, settled=True).count()
+            rows.append((text, strategy, ledger.strategy, ledger.rounds, *(ledger.total(c) for c in ("probes", "edges", "labels", "views")), ledger.base_read_ratio(base)))
 
     edges, cache = supply_cache(spark, sf_dir)
-    for strategy in ("direct", "partial_lower", "partial_possibility"):
-        run(SUPPLY, edges, cache, strategy)
+    run(SUPPLY, edges, cache, ("direct", "complete_lower", "complete_or_direct", "partial_lower", "partial_possibility", "lower_plus_residue"))
     edges, cache = hop_cache(spark, sf_dir)
-    for strategy in ("direct", "partial_possibility", "lower_plus_residue"):
-        run("(view.click)*", edges, cache, strategy)
-    rows = reduce(DataFrame.union, (x.frame(spark) for x in ledgers))
-    return rows.rollup("query", "strategy").agg(F.max("round").alias("rounds"), *(F.sum(c).alias(c) for c in ("probes", "edges_fetched", "labels_loaded", "view_rows")))
+    run("(view.click)*", edges, cache, ("direct", "possibility", "partial_possibility", "lower_plus_residue"))
+    return spark.createDataFrame(rows, "query string, asked string, strategy string, rounds int, probes long, edges_fetched long, labels_loaded long, view_rows long, base_read_ratio double")
+
+
+_ACCESSES = f"""WITH edges AS ({o.EDGES["commerce"]}), used AS (SELECT * FROM edges WHERE label IN ('placed', 'item_R', 'supplied_by', 'supp_in', 'cust_in')),
+s AS (SELECT DISTINCT c.dst AS node FROM edges a JOIN edges b ON b.src = a.dst AND b.label = 'item_R' JOIN edges c ON c.src = b.dst AND c.label = 'supplied_by' WHERE a.label = 'placed'),
+base AS (SELECT count(*) AS n FROM used)
+SELECT 'direct' AS strategy, 0 AS probes, count(*) FILTER (WHERE label <> 'cust_in') AS edges_fetched, round(count(*) FILTER (WHERE label <> 'cust_in') / max(base.n), 6) AS base_read_ratio FROM used, base
+UNION ALL SELECT 'partial_lower', (SELECT count(*) FROM s), count(*), round(count(*) / max(base.n), 6) FROM used JOIN s ON used.src = s.node, base"""
+
+
+@query("lazy_accesses", _ACCESSES)
+def lazy_accesses(spark, sf_dir):
+    """Nodes probed and base edges read by direct and by lazy evaluation of the supply query, and their share of the graph."""
+    edges, cache = supply_cache(spark, sf_dir)
+    base, rows = edges.count(), []
+    for strategy in ("direct", "partial_lower"):
+        ledger = Ledger()
+        answer(SUPPLY, edges, cache, strategy, ledger=ledger, settled=True)
+        rows.append((strategy, ledger.total("probes"), ledger.total("edges"), round(ledger.base_read_ratio(base), 6)))
+    return spark.createDataFrame(rows, "strategy string, probes long, edges_fetched long, base_read_ratio double")
 
 
 @query("probe_ablation")
@@ -352,7 +395,7 @@ def rewrite_growth(spark, sf_dir):
     return spark.createDataFrame(rows, "family string, n int, step string, states int, moves int, millis double")
 
 
-@query("hardness_cases", _values([("R*.mark.S*", "R.S", True, True), ("(R|mark)*", "R.R", True, False), ("R.R.mark*.R.R", "R.R", True, True)], "a, b, equal, empty"))
+@query("hardness_cases", _values([("R*.mark.S*", "R.S", True, False), ("(R|mark)*", "R.R", True, False), ("R.R.mark*.R.R", "R.R", True, True)], "a, b, equal, empty"))
 def hardness_cases(spark, sf_dir):
     rows = []
     for a, b in (("R*.mark.S*", "R.S"), ("(R|mark)*", "R.R"), ("R.R.mark*.R.R", "R.R")):
@@ -362,6 +405,4 @@ def hardness_cases(spark, sf_dir):
     return spark.createDataFrame(rows, "a string, b string, equal boolean, empty boolean")
 
 
-ORACLES["hardness_cases"] = _values([("R*.mark.S*", "R.S", True, False), ("(R|mark)*", "R.R", True, False), ("R.R.mark*.R.R", "R.R", True, True)], "a, b, equal, empty")
-
 __all__ = ["ORACLES", "QUERIES", "Window"]

@@ -9,7 +9,7 @@ from pathviews import workloads
 
 SF = "/root/testdata/sf0.001"
 TABLES = "region nation customer supplier part orders lineitem events documents embeddings pages benchmark labels conversations".split()
-NAMES = ("rpq_starfree_joins", "rpq_two_words", "verified_pp", "view_graph", "provenance_pairs", "er_multi_view", "er_single_k", "op_asof_join", "op_range_join", "rw_section2_partial", "exactness_report", "st_tumbling", "st_sliding", "st_session", "st_dedup")
+NAMES = ("rpq_starfree_joins", "rpq_two_words", "verified_pp", "view_graph", "provenance_pairs", "er_multi_view", "er_single_k", "op_asof_join", "op_range_join", "rw_section2_partial", "exactness_report", "st_tumbling", "st_sliding", "st_session", "st_dedup", "st_watermark_late", "st_stream_static", "st_interval_join", "st_stateful_dfa", "st_foreach_delta", "lazy_pl_exact", "supply_direct", "lazy_accesses", "hardness_cases", "complete_or_direct", "lower_plus_residue")
 
 
 def plain(v):
