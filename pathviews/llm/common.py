@@ -33,12 +33,14 @@ def words_of(text: Column, separator: str = SPACE) -> Column:
 
 
 def shared_folder(spark: SparkSession) -> str:
-    """The folder all executors see; a temporary one is set only where the session names none (tests)."""
+    """The folder all executors see; a temporary one is set only on a local master that names none (tests)."""
     folder = spark.conf.get("spark.checkpoint.dir", None)
     if not folder:
         found = spark.sparkContext._jsc.sc().getCheckpointDir()
         folder = found.get() if found.isDefined() else None
     if not folder:
+        if spark.sparkContext.master.split("[")[0] != "local":
+            raise RuntimeError("set spark.checkpoint.dir to a folder that all executors share")
         folder = tempfile.mkdtemp(prefix="pathviews-")
         spark.sparkContext.setCheckpointDir(folder)
         found = spark.sparkContext._jsc.sc().getCheckpointDir()

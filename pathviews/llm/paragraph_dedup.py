@@ -20,7 +20,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from . import near, textscan
-from .common import documents, settle
+from .common import documents, settle, settle_alone
 
 PLAN = near.Plan(bands=12, rows=3, bits=128, num=80, den=100)
 SHINGLE = 5
@@ -90,6 +90,12 @@ def repeated_paragraphs(docs: DataFrame, plan: near.Plan = PLAN, size: int = SHI
     kind 'line': place is a line number, and the keeper the first near-equal line; kind 'run': place is a word number.
     """
     docs = docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text")
+    lines = settle_alone(docs.sparkSession, lambda: repeated_lines(docs, plan, size, least), "lines")
+    return lines.unionByName(repeated_runs(docs, least))
+
+
+def repeated_lines(docs: DataFrame, plan: near.Plan = PLAN, size: int = SHINGLE, least: int = MIN_WORDS) -> DataFrame:
+    """The rows of kind 'line' of docs (doc_id long, text)."""
     units = settle(paragraphs(docs, False, plan, size, least), "paragraphs")
     made = paragraphs(docs, True, plan, size, least).groupBy("cls")
     classes = settle(made.agg(F.first("n").alias("n"), F.first("buckets").alias("buckets"), F.first("odd").alias("odd"), F.min("doc_id").alias("first_id")), "classes")
@@ -116,8 +122,7 @@ def repeated_paragraphs(docs: DataFrame, plan: near.Plan = PLAN, size: int = SHI
     heads = placed.groupBy("component").agg(F.min(F.struct("doc_id", "paragraph")).alias("keeper"), F.max("doc_id").alias("last_id"))
     heads = settle(heads.where("NOT keeper.doc_id <=> last_id"), "heads")
     out = placed.join(heads, "component").select("doc_id", F.lit("line").alias("kind"), F.col("paragraph").alias("place"), "n_words", F.col("keeper.doc_id").alias("keeper_doc_id"), F.col("keeper.paragraph").alias("keeper_place"))
-    lines = out.withColumn("kept", F.expr("doc_id <=> keeper_doc_id AND place = keeper_place"))
-    return lines.unionByName(repeated_runs(docs, least))
+    return out.withColumn("kept", F.expr("doc_id <=> keeper_doc_id AND place = keeper_place"))
 
 
 def grams(column: pa.Array, least: int) -> tuple[np.ndarray, np.ndarray, np.ndarray, int]:
@@ -186,9 +191,9 @@ def marked_windows(docs: DataFrame, least: int = MIN_WORDS) -> DataFrame:
 
 def first_holders(units: DataFrame) -> DataFrame:
     """(cls, keeper) of the classes that several documents hold; a null id comes first."""
-    held = units.groupBy("cls").agg(F.min("doc_id").alias("low"), F.max("doc_id").alias("high"), F.max(F.col("doc_id").isNull()).alias("none"))
-    held = held.where("low <> high OR (none AND low IS NOT NULL)")
-    return held.select("cls", F.when(~F.col("none"), F.col("low")).alias("keeper"))
+    named = units.select("cls", F.coalesce("doc_id", F.lit(UNNAMED)).alias("doc_id"))
+    held = named.groupBy("cls").agg(F.min("doc_id").alias("low"), F.max("doc_id").alias("high")).where("low <> high")
+    return held.select("cls", F.when(F.col("low") != UNNAMED, F.col("low")).alias("keeper"))
 
 
 NOBODY = np.iinfo(np.int64).max
