@@ -71,12 +71,16 @@ def scan_blobs(blobs: DataFrame, rules: tuple[Rule, ...] = RULES) -> DataFrame:
     return placed.where(F.col("group") >= least).select("blob", "rank", kind.alias("kind"), (F.col("stop") - F.col("size")).alias("start"), "stop")
 
 
-def unseen(docs: DataFrame, ledger: DataFrame | None, rules: tuple[Rule, ...] = RULES) -> DataFrame:
-    """(blob, text) of each row whose text the ledger (blob, rules) has no entry of for this version."""
-    blobs = docs.select(blob_id(text_or_empty()).alias("blob"), text_or_empty().alias("text"))
-    if ledger is not None:
-        blobs = blobs.join(ledger.where(F.col("rules") == version(rules)).select("blob"), "blob", "left_anti")
-    return blobs
+def addressed(docs: DataFrame) -> DataFrame:
+    """(blob, text) of each row."""
+    return docs.select(blob_id(text_or_empty()).alias("blob"), text_or_empty().alias("text"))
+
+
+def unseen(blobs: DataFrame, ledger: DataFrame | None, rules: tuple[Rule, ...] = RULES) -> DataFrame:
+    """The blobs, each once already, that the ledger (blob, rules) has no entry of for this version."""
+    if ledger is None:
+        return blobs
+    return blobs.join(ledger.where(F.col("rules") == version(rules)).select("blob"), "blob", "left_anti")
 
 
 def hinted(blobs: DataFrame, rules: tuple[Rule, ...] = RULES) -> DataFrame:
@@ -86,9 +90,9 @@ def hinted(blobs: DataFrame, rules: tuple[Rule, ...] = RULES) -> DataFrame:
 
 def extend_ledger(docs: DataFrame, ledger: DataFrame | None, rules: tuple[Rule, ...] = RULES) -> tuple[DataFrame, DataFrame]:
     """(new findings, new ledger entries (blob, rules)) of a further batch of versions."""
-    fresh = unseen(docs, ledger, rules)
-    entries = fresh.select("blob").distinct().withColumn("rules", F.lit(version(rules)))
-    return scan_blobs(hinted(fresh, rules), rules).withColumn("rules", F.lit(version(rules))), entries
+    blobs = addressed(docs)
+    entries = unseen(blobs.select("blob").distinct(), ledger, rules).withColumn("rules", F.lit(version(rules)))
+    return scan_blobs(unseen(hinted(blobs, rules), ledger, rules), rules).withColumn("rules", F.lit(version(rules))), entries
 
 
 def all_findings(docs: DataFrame, ledger: DataFrame | None, known: DataFrame | None, rules: tuple[Rule, ...] = RULES) -> DataFrame:
