@@ -10,10 +10,14 @@ from __future__ import annotations
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from pathviews.llm import bpe, minhash_dedup, mixing, quality_rules, secret_scan
+from pathviews.llm import bpe, minhash_dedup, mixing, near, quality_rules, secret_scan
 from pathviews.llm.common import settle, settle_alone
 
 
+#: Near-duplicates of the stage: five words a shingle, similarity 0.8.
+NEAR_PLAN, NEAR_WORDS = near.Plan(bands=24, rows=4, bits=256, num=80, den=100), 5
+
+
 def keyed(docs: DataFrame) -> DataFrame:
     """Rows packed beside a key of 128 bits of their own; only equal rows share one."""
     key = F.struct(F.xxhash64(*docs.columns).alias("x"), F.xxhash64(F.lit(1), *docs.columns).alias("y"))
@@ -36,7 +40,7 @@ def drop_near_duplicates(spark: SparkSession, docs: DataFrame, sf_dir: str) -> D
 
     def plan() -> DataFrame:
         rows = keyed(docs).select(F.struct("row.doc_id", "at").alias("doc_id"), F.col("row.text").alias("text"))
-        kept = minhash_dedup.near_duplicates(rows).where("kept")
+        kept = minhash_dedup.near_duplicates(rows, NEAR_PLAN, NEAR_WORDS).where("kept")
         equal = kept.groupBy(F.col("doc_id.at").alias("at")).agg(F.count("*").cast("int").alias("equal"), F.max("n_shingles").alias("n"))
         return equal.select("at", F.when(F.col("n") > 0, 1).otherwise(F.col("equal")).alias("copies"))
 
