@@ -68,6 +68,7 @@ def license_spans(docs: DataFrame, known: DataFrame | None = None) -> DataFrame:
     hits = hits.withColumn("diagonal", F.col("place") - F.col("at"))
     keys = ["doc_id", "digest", "template", "label", "base", "size"]
     votes = hits.groupBy(*keys, "diagonal").agg(F.count_distinct("place").alias("votes"), F.min("place").alias("lo"), F.max("place").alias("hi"), F.collect_set("at").alias("ats"))
+    votes = settle(votes, "votes")  # both kinds of spans read it, and texts are scanned once
     whole = votes.where("votes = size - 1").select("doc_id", "digest", "label", "base", F.col("diagonal").alias("start"), (F.col("diagonal") + F.col("size")).alias("stop"), F.lit(1.0).alias("similarity"))
     order = Window.partitionBy("doc_id", "digest", "template").orderBy("lo", "diagonal")
     loose = votes.where(f"size > {EXACT_WORDS}").withColumn("near", F.coalesce((F.abs(F.col("diagonal") - F.lag("diagonal").over(order)) <= GAP) & (F.col("lo") - F.lag("hi").over(order) <= F.col("size")), F.lit(False)))

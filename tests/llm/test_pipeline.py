@@ -26,7 +26,7 @@ def test_stages(spark, rows, tmp_path):
     want = Counter((r["doc_id"], r["n_words"]) for r in quality_rules.judged(d, labels).where("kept").collect())
     assert Counter((r["doc_id"], len(bpe.regex.findall(r"[^\x20\x09-\x0D]+", r["text"]))) for r in good.collect()) == want
     single = p.settle(p.drop_near_duplicates(spark, d, str(tmp_path)))
-    groups = minhash_dedup.near_duplicates(d).collect()
+    groups = minhash_dedup.near_duplicates(d, p.NEAR_PLAN, p.NEAR_WORDS).collect()
     linked = {r["component_id"] for r in groups if r["n_shingles"] and r["component_id"] is not None}
     alone = sum(1 for r in groups if not r["n_shingles"] or r["component_id"] is None)
     assert single.count() == len(linked) + alone and single.columns == COLUMNS
