@@ -36,7 +36,7 @@ def st_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
     return rows.groupBy("event_type").agg(F.count("*").alias("n"))
 
 
-LATE = F.col("event_id") % 7 == 0
+LATE = "event_id % 7 = 0"
 
 
 def timed(spark: SparkSession, sf_dir: str) -> DataFrame:
@@ -47,7 +47,7 @@ def st_watermark_late(spark: SparkSession, sf_dir: str) -> DataFrame:
     """Daily counts that are final when the watermark passes; every seventh event comes in a second batch, and is dropped if its day is over by then."""
     e = timed(spark, sf_dir)
     end = e.groupBy().agg(F.max("at").alias("at")).select(F.expr("at + INTERVAL 60 DAYS").alias("at"), F.lit("end").alias("event_type"))  # closes all days
-    rows = e.select("at", "event_type", LATE.alias("late"))
+    rows = e.select("at", "event_type", F.expr(LATE).alias("late"))
     idle = e.groupBy().agg(F.min("at").alias("at")).select("at", F.lit("end").alias("event_type"))  # rows are late by the watermark of the batch before
     stream = joins.arrivals([rows.where(~F.col("late")).drop("late"), idle, rows.where("late").drop("late"), end, end]).withWatermark("at", "10 days")
     out = events.run_now(events.window_counts(stream, "1 day"), "append")
