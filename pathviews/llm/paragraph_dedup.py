@@ -62,8 +62,8 @@ def picked_paragraphs(words: textscan.Words, pick: np.ndarray) -> textscan.Words
     return textscan.Words(words.hashes[take], words.starts[take], words.lengths, bounds, words.offsets, words.data)
 
 
-def paragraphs(docs: DataFrame, sketched: bool, plan: near.Plan = PLAN, size: int = SHINGLE, least: int = MIN_WORDS) -> DataFrame:
-    """(doc_id, paragraph, n_words, cls) of each long enough line; with n, buckets and odd if sketched."""
+def paragraphs(docs: DataFrame, plan: near.Plan = PLAN, size: int = SHINGLE, least: int = MIN_WORDS) -> DataFrame:
+    """(doc_id, paragraph, n_words, cls, n, buckets, odd) of each long enough line; the first of equal ones of a slice of texts has the last three, others null."""
 
     def part(batch):
         for cut in textscan.slices(batch, "text"):
@@ -71,17 +71,16 @@ def paragraphs(docs: DataFrame, sketched: bool, plan: near.Plan = PLAN, size: in
             if not len(text):
                 continue
             cls = sequence_identity(words)
-            columns, names = [cut.column(0).take(pa.array(text)), pa.array(line), pa.array(np.diff(words.bounds)), pa.array(cls)], ["doc_id", "paragraph", "n_words", "cls"]
-            if sketched:  # the first of equal paragraphs of a slice, by document, is enough
-                first = np.unique(cls, return_index=True)[1]
-                ids = columns[0].take(pa.array(first))
-                values, bounds = textscan.distinct_within(*textscan.windows(picked_paragraphs(words, first), size))
-                lists = [textscan.long_lists(m.ravel(), np.arange(len(first) + 1) * m.shape[1]) for m in near.sketch(values, bounds, plan)]
-                columns, names = [ids, *(c.take(pa.array(first)) for c in columns[1:]), pa.array(np.diff(bounds)), *lists], [*names, "n", "buckets", "odd"]
-            yield pa.RecordBatch.from_arrays(columns, names=names)
+            first = np.unique(cls, return_index=True)[1]
+            values, bounds = textscan.distinct_within(*textscan.windows(picked_paragraphs(words, first), size))
+            lists = [textscan.long_lists(m.ravel(), np.arange(len(first) + 1) * m.shape[1]) for m in near.sketch(values, bounds, plan)]
+            at = np.full(len(cls), -1)
+            at[first] = np.arange(len(first))
+            at = pa.array(at, mask=at < 0)
+            columns = [cut.column(0).take(pa.array(text)), pa.array(line), pa.array(np.diff(words.bounds)), pa.array(cls), *(x.take(at) for x in (pa.array(np.diff(bounds)), *lists))]
+            yield pa.RecordBatch.from_arrays(columns, names=["doc_id", "paragraph", "n_words", "cls", "n", "buckets", "odd"])
 
-    more = ", n long, buckets array<long>, odd array<long>" if sketched else ""
-    return docs.select("doc_id", "text").mapInArrow(near.as_batches(part), "doc_id long, paragraph long, n_words long, cls long" + more)
+    return docs.select("doc_id", "text").mapInArrow(near.as_batches(part), "doc_id long, paragraph long, n_words long, cls long, n long, buckets array<long>, odd array<long>")
 
 
 def repeated_paragraphs(docs: DataFrame, plan: near.Plan = PLAN, size: int = SHINGLE, least: int = MIN_WORDS) -> DataFrame:
@@ -96,8 +95,8 @@ def repeated_paragraphs(docs: DataFrame, plan: near.Plan = PLAN, size: int = SHI
 
 def repeated_lines(docs: DataFrame, plan: near.Plan = PLAN, size: int = SHINGLE, least: int = MIN_WORDS) -> DataFrame:
     """The rows of kind 'line' of docs (doc_id long, text)."""
-    units = settle(paragraphs(docs, False, plan, size, least), "paragraphs")
-    made = paragraphs(docs, True, plan, size, least).groupBy("cls")
+    units = settle(paragraphs(docs, plan, size, least), "paragraphs")
+    made = units.where("n IS NOT NULL").groupBy("cls")
     classes = settle(made.agg(F.first("n").alias("n"), F.first("buckets").alias("buckets"), F.first("odd").alias("odd"), F.min("doc_id").alias("first_id")), "classes")
     ids = classes.select("cls", "first_id")
 
@@ -250,11 +249,15 @@ def word_keepers(found: DataFrame, least: int) -> DataFrame:
 
 def repeated_runs(docs: DataFrame, least: int = MIN_WORDS) -> DataFrame:
     """Passages made of windows of `least` words that other documents hold too, parted where the first document with the words changes."""
-    made = marks(docs, least)
-    shared = made.join(settle(first_holders(made).select("cls"), "marks"), "cls", "left_semi")
-    places = shared.groupBy("doc_id").agg(F.collect_set("place").alias("places")).withColumnRenamed("doc_id", "marked")
-    chosen = docs.join(places, docs["doc_id"].eqNullSafe(places["marked"])).select("doc_id", "text", "places")
-    windows = settle(marked_windows(chosen, least), "windows")
+
+    def compared() -> DataFrame:
+        made = settle(marks(docs, least), "marks")
+        shared = made.join(settle(first_holders(made).select("cls"), "shared-marks"), "cls", "left_semi")
+        places = shared.groupBy("doc_id").agg(F.collect_set("place").alias("places")).withColumnRenamed("doc_id", "marked")
+        chosen = docs.join(places, docs["doc_id"].eqNullSafe(places["marked"])).select("doc_id", "text", "places")
+        return marked_windows(chosen, least)
+
+    windows = settle_alone(docs.sparkSession, compared, "windows")
     found = windows.join(settle(first_holders(windows), "holders"), "cls").select("doc_id", "place", "keeper")
     out = word_keepers(found.repartition("doc_id").sortWithinPartitions("doc_id"), least)
     return out.select("doc_id", F.lit("run").alias("kind"), "place", "n_words", "keeper_doc_id", F.lit(None).cast("long").alias("keeper_place"), F.expr("doc_id <=> keeper_doc_id").alias("kept"))

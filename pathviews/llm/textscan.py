@@ -1,6 +1,6 @@
 """Words of whole Arrow batches as 64-bit hashes, in numpy on the UTF-8 bytes.
 
-A batch is walked in slices of about two megabytes, cut at separators or at the
+A batch is walked in strides that fit a core's cache, cut at separators or at the
 ends of texts, so memory is bounded however long a text is.
 """
 
@@ -11,7 +11,8 @@ from dataclasses import dataclass
 import numpy as np
 import pyarrow as pa
 
-SLICE = 1 << 21
+SLICE = 1 << 21  # bytes of text handled at once
+STRIDE = 1 << 17  # bytes hashed at once
 MULTIPLIER = 0x9E3779B97F4A7C15
 
 
@@ -42,14 +43,13 @@ def byte_table(separators: bytes) -> tuple[np.ndarray, np.ndarray]:
 
 
 SPACES = bytes([32, 9, 10, 11, 12, 13])
-_POWERS: dict[int, tuple[np.ndarray, np.ndarray]] = {}
+_POWERS: list[tuple[np.ndarray, np.ndarray]] = []
 
 
 def powers(n: int) -> tuple[np.ndarray, np.ndarray]:
-    """Powers of the multiplier modulo 2**64 and their inverses."""
-    size = max(SLICE * 2, 1 << int(n).bit_length())
-    if size not in _POWERS:
-        _POWERS.clear()
+    """At least n powers of the multiplier modulo 2**64 and their inverses; the longest made so far are kept."""
+    if not _POWERS or len(_POWERS[0][0]) < n:
+        size = max(STRIDE * 2, 1 << int(n).bit_length())
         inverse = pow(MULTIPLIER, -1, 1 << 64)
         up, down = np.empty(size, np.uint64), np.empty(size, np.uint64)
         up[0] = down[0] = 1
@@ -59,8 +59,8 @@ def powers(n: int) -> tuple[np.ndarray, np.ndarray]:
             up[done : done + m] = up[:m] * np.uint64(pow(MULTIPLIER, done, 1 << 64))
             down[done : done + m] = down[:m] * np.uint64(pow(inverse, done, 1 << 64))
             done += m
-        _POWERS[size] = up, down
-    return _POWERS[size]
+        _POWERS[:] = [(up, down)]
+    return _POWERS[0]
 
 
 @dataclass
@@ -98,7 +98,7 @@ def scan(column: pa.Array, separators: bytes = SPACES) -> Words:
     found: list[tuple[np.ndarray, np.ndarray, np.ndarray]] = []
     at = first
     while at < last:
-        end = min(at + SLICE, last)
+        end = min(at + STRIDE, last)
         if end < last:  # move the cut to the end of a text or behind a separator
             i = int(np.searchsorted(offsets, end, "right")) - 1
             back = int(offsets[i])
@@ -132,7 +132,7 @@ def scan(column: pa.Array, separators: bytes = SPACES) -> Words:
     return Words(h.astype(np.uint64), s, n, bounds, offsets, data)
 
 
-def slices(batch: pa.RecordBatch, text: str, limit: int = SLICE * 4):
+def slices(batch: pa.RecordBatch, text: str, limit: int = SLICE):
     """Cut a batch so that each part holds about `limit` bytes of text, or one longer text."""
     _, offsets = text_bytes(batch.column(batch.schema.get_field_index(text)))
     at, n = 0, batch.num_rows
