@@ -2,13 +2,15 @@
 
 Null texts count as empty and give no tokens.  Blanks never reach a token of
 this vocabulary, so a text is handled blank-separated piece by piece; each
-different piece of a slice is encoded once.  Repeated rows give repeated rows.
+different piece of a slice is encoded once.  Which later characters are letters,
+digits or capitals is taken from the library's own splitter.  Repeated rows give repeated rows.
 Columns other than the text are passed through untouched.
 """
 
 from __future__ import annotations
 
 import json
+import sys
 import unicodedata
 from collections.abc import Iterator
 from dataclasses import dataclass
@@ -20,6 +22,7 @@ import regex
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 from pyspark.sql.types import ArrayType, IntegerType, StringType, StructField, StructType
+from tokenizers import Tokenizer
 
 from .common import documents
 from .textscan import slices
@@ -50,6 +53,8 @@ class Vocabulary:
     split: str
     lowered: bool
     whole_rounds: bool  # merging all places of a word's best pair at once is exact
+    others: dict[str, str]  # characters (a class by ranges) that are letters or digits to `regex` but not to the library, by the class they leave
+    folds: dict[int, str]  # lower case of characters that Python's tables lack
 
     @classmethod
     def load(cls, path: str) -> Vocabulary:
@@ -74,7 +79,33 @@ class Vocabulary:
         ids = np.array([vocab[s] for s in symbols] + [vocab[s + suffix] for s in symbols], np.int64)
         rule = next(p["pattern"]["Regex"] for p in spec["pre_tokenizer"]["pretokenizers"] if p["type"] == "Split")
         whole = bool(np.all((made[left] < ranks) & (made[right] < ranks)))
-        return cls(tokens, keys[order], ranks[order], merged[order], ids, specials, rule, "Lowercase" in json.dumps(spec["normalizer"]), whole)
+        return cls(tokens, keys[order], ranks[order], merged[order], ids, specials, rule, "Lowercase" in json.dumps(spec["normalizer"]), whole, *later_characters(path))
+
+
+def later_characters(path: str) -> tuple[dict[str, str], dict[int, str]]:
+    """Where the library's character tables differ from ours: asked of its own splitter and normaliser, once, for characters unassigned in Python's tables."""
+    library = Tokenizer.from_file(path)
+    every = [chr(c) for c in range(sys.maxunicode + 1) if unicodedata.category(chr(c)) == "Cn"]
+    others, folds = {}, {}
+    for kind, beside in ((r"\p{L}", "a"), (r"\p{N}", "")):
+        ours = regex.findall(kind, "".join(every))
+        # a letter stays with the letter before it; a digit stands alone, where any other character stays with its like
+        alone = [len(library.pre_tokenizer.pre_tokenize_str((beside or c) + c)) == 1 for c in ours]
+        others[kind] = char_ranges([c for c, one in zip(ours, alone, strict=True) if one != bool(beside)])
+    if library.normalizer is not None:
+        lowered = library.normalizer.normalize_str("\0".join(every)).split("\0")
+        folds = {ord(c): low for c, low in zip(every, lowered, strict=True) if low != c}
+    return others, folds
+
+
+def char_ranges(chars: list[str]) -> str:
+    """The characters as ranges inside a regex class."""
+    codes = np.array(sorted(map(ord, chars)), np.int64)
+    if not len(codes):
+        return ""
+    cuts = np.flatnonzero(np.diff(codes) > 1)
+    pairs = zip(codes[np.append(0, cuts + 1)].tolist(), codes[np.append(cuts, len(codes) - 1)].tolist(), strict=True)
+    return "".join(f"\\U{a:08X}-\\U{b:08X}" for a, b in pairs)
 
 
 def merge_words(words: list[bytes], v: Vocabulary) -> tuple[np.ndarray, np.ndarray]:
@@ -134,7 +165,15 @@ class Encoder:
 
     def __init__(self, vocabulary: Vocabulary):
         self.v = vocabulary
-        self.rule = regex.compile(vocabulary.split + "| ")
+        self.rule = self.exact = regex.compile(vocabulary.split + "| ")
+        strange = "".join(vocabulary.others.values())
+        self.strange = regex.compile(f"[{strange}]") if strange else None
+        if strange:  # slower, so only for pieces that hold such a character
+            exact = vocabulary.split
+            for kind, chars in vocabulary.others.items():
+                exact = exact.replace(kind, f"[{kind}--[{chars}]]") if chars else exact
+            self.exact = regex.compile(exact + "| ", regex.V1)
+        self.folded = regex.compile(f"[{char_ranges([chr(c) for c in vocabulary.folds])}]") if vocabulary.folds else None
         self.special = regex.compile("|".join(map(regex.escape, vocabulary.specials))) if vocabulary.specials else None
         self.forget()
 
@@ -150,6 +189,8 @@ class Encoder:
                 text = unicodedata.normalize("NFC", text)
             if self.v.lowered:
                 text = text.replace("Σ", "σ")
+            if self.folded and self.folded.search(text):
+                text = text.translate(self.v.folds)
         if self.v.lowered:
             text = text.lower()
         return text.split() if plain else [p for p in BLANKS.split(text) if p]
@@ -165,7 +206,9 @@ class Encoder:
 
     def learn(self, fresh: list[str]) -> None:
         """Encode pieces together, each different word in them once."""
-        words = self.rule.findall(" ".join(fresh))
+        joined = " ".join(fresh)
+        strange = self.strange and not joined.isascii() and self.strange.search(joined)
+        words = (self.exact if strange else self.rule).findall(joined)
         lookup = {w: i for i, w in enumerate(dict.fromkeys(words))}
         gap = lookup.get(" ", -1)
         order = np.fromiter(map(lookup.__getitem__, words), np.int64, len(words))

@@ -44,6 +44,18 @@ def test_bpe_long_and_odd_words():
     assert [ids[a:b] for a, b in zip([0, *ends], ends, strict=False)] == [library.encode(t, add_special_tokens=False).ids for t in texts]
 
 
+def test_bpe_every_character():
+    from tokenizers import Tokenizer
+
+    library, encoder = Tokenizer.from_file(bpe.default_vocabulary()), bpe.Encoder(bpe.Vocabulary.load(bpe.default_vocabulary()))
+    every = [chr(c) for c in range(0x110000) if not 0xD800 <= c < 0xE000]
+    texts = [" ".join(f"a{c}b {c}c 1{c} {c}{c}" for c in every[i : i + 64]) for i in range(0, len(every), 64)]
+    ids, ends = encoder.encode(texts)
+    ids, ends = ids.tolist(), ends.tolist()
+    wrong = [i for i, (a, b, w) in enumerate(zip([0, *ends], ends, library.encode_batch(texts, add_special_tokens=False), strict=False)) if ids[a:b] != w.ids]
+    assert not wrong
+
+
 def test_licences(docs, rows):
     found = {}
     for r in license_scan.license_labels(docs).collect():
