@@ -86,18 +86,27 @@ def event_chain(spark: SparkSession, sf_dir: str) -> DataFrame:
     return e.select(*edge(node("event", "event_id"), F.col("event_type"), node("event", "after")))
 
 
-def user_hop(spark: SparkSession, sf_dir: str, least: float = 150.0, bucket: int = 4096) -> DataFrame:
-    """Each user to the user of the next event in time, among events of at least a value.
+def with_next(rows: DataFrame, key: str, value: str, bucket: int, levels: int) -> DataFrame:
+    """Rows with `after`: the value of the row that follows by the whole-number key.
 
-    The next event over all users is found by buckets of event ids, whose order
-    is the order of time: inside a bucket by a window, over its end by the first
-    event of the next bucket that has one.
+    Inside a bucket of keys a window finds it, over its end the first row of the
+    next bucket that has one, found in the same way among the buckets.  The last
+    window has a row per bucket**levels keys.
     """
-    e = table(spark, sf_dir, "events").where(F.col("value") >= least).select("event_id", "user_id", "event_type", F.floor(F.col("event_id") / bucket).alias("b"))
-    first = e.groupBy("b").agg(F.min_by("user_id", "event_id").alias("first_user"))
-    ahead = first.select("b", F.lead("first_user").over(Window.orderBy("b")).alias("over"))  # a row per bucket
-    after = F.lead("user_id").over(Window.partitionBy("b").orderBy("event_id"))
-    hops = e.withColumn("after", after).join(ahead, "b").select("user_id", "event_type", F.coalesce("after", "over").alias("after")).where("after IS NOT NULL")
+    if not levels:
+        return rows.withColumn("after", F.lead(value).over(Window.orderBy(key)))
+    b = f"bucket{levels}"
+    rows = rows.withColumn(b, F.floor(F.col(key) / bucket))
+    first = rows.groupBy(b).agg(F.min_by(value, key).alias("first"))
+    ahead = with_next(first, b, "first", bucket, levels - 1).select(b, F.col("after").alias("over"))
+    inside = rows.withColumn("after", F.lead(value).over(Window.partitionBy(b).orderBy(key)))
+    return inside.join(ahead, b).withColumn("after", F.coalesce("after", "over")).drop(b, "over")
+
+
+def user_hop(spark: SparkSession, sf_dir: str, least: float = 150.0, bucket: int = 4096) -> DataFrame:
+    """Each user to the user of the next event in time, among events of at least a value; the order of event ids is that of time."""
+    e = table(spark, sf_dir, "events").where(F.col("value") >= least).select("event_id", "user_id", "event_type")
+    hops = with_next(e, "event_id", "user_id", bucket, 2).where("after IS NOT NULL")
     return hops.select(*edge(node("user", "user_id"), F.col("event_type"), node("user", "after"))).distinct()
 
 
