@@ -206,6 +206,42 @@ def test_pairs_of_pieces_and_of_long_recordings(monkeypatch):
         assert len(got) == len(want) and dict(got) == want
 
 
+def test_few_sums_are_made_beside_those_asked_for(monkeypatch):
+    """Transforms are as long as the recordings of a tile need: under two sums are made for one that lies at an offset asked for."""
+    rng = np.random.default_rng(4)
+    made = lambda n: [rng.integers(0, 1 << 32, k, dtype=np.uint32) for k in np.exp(rng.normal(3.8, 1, n)).astype(int) + 5]
+    xs, ys = made(300), made(600)
+    nx, ny = np.array([len(x) for x in xs])[:, None], np.array([len(y) for y in ys])
+    asked = (nx + ny - 2 * np.minimum(np.minimum(nx, ny), a.LEAST_OVERLAP) + 1).sum()
+    count, inverse = [0], np.fft.irfft
+
+    def counted(z, n, axis):
+        count[0] += n * z[0].size
+        return inverse(z, n, axis=axis)
+
+    monkeypatch.setattr(np.fft, "irfft", counted)
+    list(a.pairs_of(xs, ys))
+    assert asked < count[0] < 2 * asked, count[0] / asked
+
+
+def test_pieces_at_every_place(monkeypatch):
+    """Offsets at the ends of pieces are found, and each belongs to one piece only."""
+    rng = np.random.default_rng(8)
+    y = rng.integers(0, 1 << 32, 500, dtype=np.uint32)
+    for size, piece in ((20, 64), (33, 128), (90, 64)):
+        monkeypatch.setattr(a, "PIECE", piece)
+        xs = [np.concatenate([rng.integers(0, 1 << 32, max(0, -s), dtype=np.uint32), y[max(0, s) : s + size]]) for s in range(16 - size, 500 - 15)]
+        got = Counter((i, s) for _ in (0,) for i, _, bits, _, shift in a.correlated(xs, [y]) for i, s, b in zip(i.tolist(), shift.tolist(), bits.tolist(), strict=True) if b == 0)
+        assert got == Counter({(i, s): 1 for i, s in enumerate(range(16 - size, 500 - 15))})
+
+
+def test_each_unit_has_a_task_of_its_own(spark):
+    for count in (1, 41, 100):
+        names = a.one_a_partition(spark, count)
+        tasks = names.select("place", "name").repartition(count, "name").select(F.spark_partition_id().alias("task"), "place").collect()
+        assert len(tasks) == len({r["task"] for r in tasks}) == len({r["place"] for r in tasks}) == count
+
+
 def test_empty_table(spark):
     empty = spark.createDataFrame([], "doc_id long, text string")
     assert a.aligned_rows(empty, F.col("doc_id") % 100 == 0).collect() == []
