@@ -207,7 +207,7 @@ def test_pairs_of_pieces_and_of_long_recordings(monkeypatch):
 
 
 def test_few_sums_are_made_beside_those_asked_for(monkeypatch):
-    """Transforms are as long as the recordings of a tile need: under two sums are made for one that lies at an offset asked for."""
+    """Transforms are as long as the recordings of a tile need: fewer than one and a half sums are made for each offset asked for (1.54 before)."""
     rng = np.random.default_rng(4)
     made = lambda n: [rng.integers(0, 1 << 32, k, dtype=np.uint32) for k in np.exp(rng.normal(3.8, 1, n)).astype(int) + 5]
     xs, ys = made(300), made(600)
@@ -215,13 +215,13 @@ def test_few_sums_are_made_beside_those_asked_for(monkeypatch):
     asked = (nx + ny - 2 * np.minimum(np.minimum(nx, ny), a.LEAST_OVERLAP) + 1).sum()
     count, inverse = [0], np.fft.irfft
 
-    def counted(z, n, axis):
+    def counted(z, n, **how):
         count[0] += n * z[0].size
-        return inverse(z, n, axis=axis)
+        return inverse(z, n, **how)
 
     monkeypatch.setattr(np.fft, "irfft", counted)
     list(a.pairs_of(xs, ys))
-    assert asked < count[0] < 2 * asked, count[0] / asked
+    assert asked < count[0] < 1.5 * asked, count[0] / asked
 
 
 def test_pieces_at_every_place(monkeypatch):
