@@ -30,3 +30,9 @@ def test_counts_come_from_the_table(spark, tmp_path):
     growth = {r.n: r.found for r in run("rewrite_growth")}
     assert set(growth) == set(range(2, 9)) and growth[2] >= growth[8]
     assert [r.n > 0 for r in run("hardness_cases")] == [True, True, False]
+
+
+def test_growth_has_no_cap(spark):
+    """A query whose n-th label before its end is R needs 2 to the n + 1 states, for each n named."""
+    states = {r.n: r.states for r in workloads.queries()["rewrite_growth"](spark, SF).where("step = 'query, deterministic'").collect()}
+    assert states == {n: 2 ** (n + 1) for n in range(2, 9)}
